@@ -1,6 +1,6 @@
 """The queries of this subpackage and their SQL."""
 
-from . import bpe, quality
+from . import bpe, quality, simhash
 
-QUERIES = {"op2_bpe": bpe.op2_bpe, "op5_quality": quality.op5_quality}
+QUERIES = {"op2_bpe": bpe.op2_bpe, "op5_quality": quality.op5_quality, "op6_simhash": simhash.op6_simhash}
 ORACLES = {"op5_quality": quality.ORACLE_SQL}
