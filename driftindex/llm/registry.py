@@ -1,6 +1,6 @@
 """The queries of this subpackage and their SQL."""
 
-from . import bpe, quality, simhash
+from . import bpe, quality, simhash, suffix_dedup
 
-QUERIES = {"op2_bpe": bpe.op2_bpe, "op5_quality": quality.op5_quality, "op6_simhash": simhash.op6_simhash}
+QUERIES = {"op2_bpe": bpe.op2_bpe, "op5_quality": quality.op5_quality, "op6_simhash": simhash.op6_simhash, "op8_suffix_dedup": suffix_dedup.op8_suffix_dedup}
 ORACLES = {"op5_quality": quality.ORACLE_SQL}
