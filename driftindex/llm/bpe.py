@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, functions as F
 from .common import small_batches, text_bytes
 
 #: Distinct words whose encodings a task keeps; beyond it the store is emptied, never the work.
-CACHE = 300_000
+CACHE = 800_000
 DIGEST_SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
@@ -216,7 +216,7 @@ def _encoded(batches: Iterator[pa.RecordBatch], file: bytes, keep: bool) -> Iter
     text_of: dict[str, bytes] = {}
     for batch in small_batches(batches, "body"):
         docs = [bpe.split(b.decode("utf-8", "replace")) for b in batch.column("body").to_pylist()]
-        fresh = set().union(*docs) - ids_of.keys()
+        fresh = set().union(*docs).difference(ids_of)
         if len(ids_of) + len(fresh) > CACHE:
             ids_of.clear()
             text_of.clear()

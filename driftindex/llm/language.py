@@ -134,7 +134,7 @@ def _predicted(batches: Iterator[pa.RecordBatch], shared) -> Iterator[pa.RecordB
     scores = np.zeros((1024, size))
     for batch in small_batches(batches, "body"):
         docs = [words_of(b.decode("utf-8", "replace")) for b in batch.column("body").to_pylist()]
-        fresh = set().union(*docs) - place.keys()
+        fresh = set().union(*docs).difference(place)
         if len(place) + len(fresh) > CACHE:
             place.clear()
             fresh = set().union(*docs)

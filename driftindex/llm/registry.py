@@ -1,6 +1,6 @@
 """The queries of this subpackage and their SQL."""
 
-from . import bpe, language, mixing, quality, simhash, suffix_dedup
+from . import bpe, language, mixing, quality, simhash, suffix_dedup, token_counts
 
-QUERIES = {"op2_bpe": bpe.op2_bpe, "op5_quality": quality.op5_quality, "op6_simhash": simhash.op6_simhash, "op8_suffix_dedup": suffix_dedup.op8_suffix_dedup, "op9_mixing": mixing.op9_mixing, "op10_language": language.op10_language}
+QUERIES = {"op2_bpe": bpe.op2_bpe, "op4_token_counts": token_counts.op4_token_counts, "op5_quality": quality.op5_quality, "op6_simhash": simhash.op6_simhash, "op8_suffix_dedup": suffix_dedup.op8_suffix_dedup, "op9_mixing": mixing.op9_mixing, "op10_language": language.op10_language}
 ORACLES = {"op5_quality": quality.ORACLE_SQL}

@@ -275,14 +275,8 @@ def deep_shallow_order(strings: list[bytes], shallow: int = SHALLOW) -> np.ndarr
     """Ascending order of distinct strings: multikey rounds to ``shallow`` bytes, then blind tries."""
     n = len(strings)
     width = -(-shallow // 8)
-    # the character after the end is less than any other: 7 bytes of text and their number make one key
-    keys = np.zeros((n, width * 8 + 8), np.uint8)
-    lengths = np.fromiter(map(len, strings), np.int64, n)
-    flat = np.frombuffer(b"".join(s[: width * 8] for s in strings), np.uint8)
-    sizes = np.minimum(lengths, width * 8)
-    rows = np.repeat(np.arange(n), sizes)
-    keys[rows, np.arange(len(flat)) - np.repeat(np.cumsum(sizes) - sizes, sizes)] = flat
-    words = keys[:, : width * 8].copy().view(">u8").astype(np.uint64)
+    sizes = np.minimum(np.fromiter(map(len, strings), np.int64, n), width * 8)
+    words = np.frombuffer(b"".join([s[: width * 8].ljust(width * 8, b"\0") for s in strings]), ">u8").reshape(n, width)
     order = np.arange(n)
     group = np.zeros(n, np.int64)  # of the places in order
     for step in range(width + 1):
@@ -291,7 +285,8 @@ def deep_shallow_order(strings: list[bytes], shallow: int = SHALLOW) -> np.ndarr
         if not len(unsettled):
             break
         members = order[unsettled]
-        char = words[members, step] if step < width else sizes[members].astype(np.uint64)
+        # strings that agree up to here, ends padded, differ by their length
+        char = words[members, step].astype(np.uint64) if step < width else sizes[members].astype(np.uint64)
         by = np.lexsort((char, group[unsettled]))
         order[unsettled] = members[by]
         new = np.zeros(n, bool)
