@@ -46,13 +46,14 @@ def drop_path(spark: SparkSession, path: str) -> None:
 
 
 def materialize(df: DataFrame, name: str, partition_by: list[str] | None = None) -> DataFrame:
-    """Write ``df`` as zstd Parquet in the shared folder and read it back.
+    """Write ``df`` as Parquet in the shared folder and read it back.
 
-    Cuts the lineage at a point that several later branches read; survives lost executors.
+    Cuts the lineage at a point that several later branches read; survives lost executors. Snappy, not zstd:
+    the latter's native buffers stay until a garbage collection, which writers of many small files outrun.
     """
     spark = df.sparkSession
     path = new_path(spark, name)
-    writer = df.write.option("compression", "zstd").option("parquet.compression.codec.zstd.level", "1")
+    writer = df.write.option("compression", "snappy")
     if partition_by:
         writer = writer.partitionBy(*partition_by)
     writer.parquet(path)
