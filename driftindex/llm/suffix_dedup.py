@@ -38,7 +38,9 @@ from .common import free_name, small_batches, text_bytes
 WINDOW = 200
 GRAM = 32
 SHALLOW = 48
-SEGMENT = 1 << 20
+SEGMENT = 1 << 18
+#: Candidates that are sorted at once in a task; a larger partition is dealt into parts by the anchor's hash.
+AT_ONCE = 25_000
 _SEEN = 1_000_000
 
 
@@ -357,10 +359,15 @@ def _spans(batches: Iterator[pa.RecordBatch], window: int) -> Iterator[pa.Record
     if settled.num_rows:
         a = settled.column("a").to_numpy()
         yield emit(settled.column("k").to_numpy(), settled.column("k2").to_numpy(), a, a + settled.column("b").to_numpy())
-    if table.num_rows:
-        a, b, c = (table.column(x).to_numpy().astype(np.int64) for x in "abc")
-        rows, start, end = repeated_spans(a, b, c, table.column("around").to_pylist(), window)
-        yield emit(table.column("k").to_numpy()[rows], table.column("k2").to_numpy()[rows], start, end)
+    route = table.column("route").to_numpy().view(np.uint64)
+    parts = -(-len(route) // AT_ONCE)
+    part = (route >> np.uint64(7)) % np.uint64(max(parts, 1))
+    for i in range(parts):
+        own = table.take(np.flatnonzero(part == i))
+        if own.num_rows:
+            a, b, c = (own.column(x).to_numpy().astype(np.int64) for x in "abc")
+            rows, start, end = repeated_spans(a, b, c, own.column("around").to_pylist(), window)
+            yield emit(own.column("k").to_numpy()[rows], own.column("k2").to_numpy()[rows], start, end)
 
 
 # -- removal ---------------------------------------------------------------------------------------
@@ -385,7 +392,7 @@ def _whole_characters(text: bytes, s: int, e: int) -> tuple[int, int]:
 
 def _strip(batches: Iterator[pa.RecordBatch], keep: bool) -> Iterator[pa.RecordBatch]:
     open_ = zstandard.ZstdDecompressor()
-    for batch in small_batches(batches, "z", 1_000_000):
+    for batch in small_batches(batches, "z", 200_000):
         out: list[list] = [[] for _ in range(5)]
         for k2, z, spans in zip(*(batch.column(c).to_pylist() for c in ("k2", "z", "spans")), strict=True):
             text = open_.decompress(z)
