@@ -129,7 +129,7 @@ def _write(batches: Iterator[pa.RecordBatch], uri: str) -> Iterator[pa.RecordBat
             for row in batch.to_pylist():
                 if out is None:
                     store.create_dir(folder, recursive=True)
-                    out = store.open_output_stream(f"{folder}/{name}")
+                    out = store.open_output_stream(f"{folder}/{name}", compression=None)
                 revisit = row["first"] is not None and row["first"]["page_id"] != row["page_id"]
                 first = row["first"] if revisit else None
                 data = _gzip(record("revisit" if revisit else "response", row["page_id"], row["url"], row["payload"], row["digest"], first and first["page_id"], first and first["url"]))
@@ -154,7 +154,7 @@ def _pack_index(batches: Iterator[pa.RecordBatch], uri: str, lines: int) -> Iter
         nonlocal out, at
         if out is None:
             store.create_dir(folder, recursive=True)
-            out = store.open_output_stream(f"{folder}/{name}")
+            out = store.open_output_stream(f"{folder}/{name}", compression=None)
         data = zlib.compress("\n".join("\t".join(map(str, r)) for r in held).encode())
         out.write(data)
         rows.append((held[0][0], name, at, len(data), len(held)))
@@ -251,7 +251,7 @@ def _read(batches: Iterator[pa.RecordBatch], uri: str) -> Iterator[pa.RecordBatc
     for batch in batches:
         for name in batch.column("file").to_pylist():
             rows = []
-            with store.open_input_stream(f"{folder}/{name}") as stream:
+            with store.open_input_stream(f"{folder}/{name}", compression=None) as stream:
                 for data in members(stream):
                     head, payload = parse(data)
                     digest = head["WARC-Payload-Digest"].removeprefix("sha256:")
