@@ -53,7 +53,7 @@ def pack_local(z: np.ndarray, ids: np.ndarray, capacity: int, split: str = "page
 def _cut(df: DataFrame, k: int, local_rows: int) -> DataFrame:
     """(vec_id, z, part): all parts above ``local_rows`` are halved together, by one aggregate a round."""
     df = df.withColumn("part", F.lit(0).cast("long"))
-    while True:
+    for turn in range(60):
         sizes = df.groupBy("part").agg(F.count(F.lit(1)).alias("n"))
         large = sizes.where(F.col("n") > local_rows)
         if large.isEmpty():
@@ -64,8 +64,9 @@ def _cut(df: DataFrame, k: int, local_rows: int) -> DataFrame:
         joined = df.join(F.broadcast(widest), "part", "left")
         x = F.get("z", F.col("at.pos"))
         # where the middle is the top, equal values go left of it only if they are less
-        right = F.when(F.col("at").isNull() | (F.col("var") == 0), F.pmod(F.xxhash64("vec_id"), F.lit(2))).when(F.col("at.mid") < F.col("at.top"), (x > F.col("at.mid")).cast("long")).otherwise((x >= F.col("at.mid")).cast("long"))
+        right = F.when(F.col("at").isNull() | (F.col("var") == 0), F.pmod(F.xxhash64("vec_id", F.lit(turn)), F.lit(2))).when(F.col("at.mid") < F.col("at.top"), (x > F.col("at.mid")).cast("long")).otherwise((x >= F.col("at.mid")).cast("long"))
         df = written(joined.select("vec_id", "z", F.when(F.col("at").isNull(), F.col("part") * 2).otherwise(F.col("part") * 2 + right).alias("part")), "cut")
+    raise RuntimeError("the set could not be cut into parts for one task")
 
 
 def pack(df: DataFrame, capacity: int, *, split: str = "pages", local_rows: int = LOCAL_ROWS) -> DataFrame:

@@ -78,4 +78,4 @@ def knn_sql(spark: SparkSession, qvec: list[float], m: int, buckets: int = 8) ->
     """The m nearest rows of the view ``vectors`` by the table function, ranked again over the buckets."""
     q = "array(" + ", ".join(f"{x!r}D" for x in qvec) + ")"
     spark.sql(f"SELECT vec_id, vec, pmod(xxhash64(vec_id), {buckets}) AS bucket FROM vectors").createOrReplaceTempView("bucketed_vectors")
-    return spark.sql(f"SELECT vec_id, dist FROM knn(TABLE(bucketed_vectors) PARTITION BY bucket, {q}, {m}) ORDER BY dist, vec_id LIMIT {m}").select("vec_id", F.col("dist"))
+    return spark.sql(f"SELECT vec_id, dist FROM knn(TABLE(bucketed_vectors) PARTITION BY (bucket), {q}, {m}) ORDER BY dist, vec_id LIMIT {m}").select("vec_id", F.col("dist"))
