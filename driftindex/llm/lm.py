@@ -146,15 +146,19 @@ class LogBilinear:
         return one, two, np.log(total) + top1 + top2.T
 
 
-def _rows_added(target: np.ndarray, index: np.ndarray, change: np.ndarray, memory: np.ndarray, rate: float) -> None:
-    """Adagrad on the rows of ``target`` that occur in ``index``; changes of equal rows are added first."""
-    order = np.argsort(index, kind="stable")
-    ordered = index[order]
-    first = np.flatnonzero(np.r_[True, ordered[1:] != ordered[:-1]])
-    total = np.add.reduceat(change[order], first, axis=0)
-    rows = ordered[first]
-    memory[rows] += total * total
-    target[rows] += rate * total / np.sqrt(memory[rows] + 1e-6)
+def _row_sums(index: np.ndarray, change: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(rows, summed changes): changes of equal rows are added. Narrow numbers sort by radix."""
+    narrow = index.astype(np.int16) if index.max() < 32768 else index
+    order = np.argsort(narrow, kind="stable")
+    ordered = narrow[order]
+    first = np.flatnonzero(np.concatenate([[True], ordered[1:] != ordered[:-1]]))
+    return ordered[first].astype(np.int64), np.add.reduceat(change[order], first, axis=0)
+
+
+def _adagrad(target: np.ndarray, rows: np.ndarray, total: np.ndarray, memory: np.ndarray, rate: float) -> None:
+    seen = memory[rows] + total * total
+    memory[rows] = seen
+    target[rows] += rate * total / np.sqrt(seen + 1e-6)
 
 
 class Trainer:
@@ -178,10 +182,15 @@ class Trainer:
         score = vector @ noise_words.T + (m.bias[drawn] - self.log_noise[drawn])
         push = (1 / (1 + np.exp(np.clip(-score, -30, 30)))).astype(np.float32)
         change = pull[:, None] * words - push @ noise_words
-        _rows_added(m.word, np.concatenate([target, drawn]), np.concatenate([pull[:, None] * vector, -(push.T @ vector)]), memory.word, rate)
-        _rows_added(m.bias[:, None], np.concatenate([target, drawn]), np.concatenate([pull, -push.sum(0)])[:, None], memory.bias[:, None], rate)
+        own = np.empty((len(target) + len(drawn), m.width + 1), np.float32)  # the class vector's change, then the bias's
+        own[: len(target), :-1], own[: len(target), -1] = pull[:, None] * vector, pull
+        own[len(target) :, :-1], own[len(target) :, -1] = -(push.T @ vector), -push.sum(0)
+        rows, total = _row_sums(np.concatenate([target, drawn]), own)
+        _adagrad(m.word, rows, total[:, :-1], memory.word, rate)
+        _adagrad(m.bias, rows, total[:, -1], memory.bias, rate)
         scale = np.stack([(change * a).sum(0), (change * b).sum(0)])
-        _rows_added(m.context, np.concatenate([last, before]), np.concatenate([change * m.scale[0], change * m.scale[1]]), memory.context, rate)
+        rows, total = _row_sums(np.concatenate([last, before]), np.concatenate([change * m.scale[0], change * m.scale[1]]))
+        _adagrad(m.context, rows, total, memory.context, rate)
         memory.scale += scale * scale
         m.scale += rate * scale / np.sqrt(memory.scale + 1e-6)
         self.seen += len(target)
