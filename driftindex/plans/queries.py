@@ -597,3 +597,76 @@ def report_rollup(spark, sf_dir):
 @query(_REPORT.format(how="CUBE (lang, source)"))
 def report_cube(spark, sf_dir):
     return D.read(spark, sf_dir, "documents").cube("lang", "source").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg("n_chars"), 6).alias("mean_chars"))
+
+
+# -- reports and small sides -----------------------------------------------------------------------
+@query("SELECT source, count(*) FILTER (WHERE lang = 'de') AS de, count(*) FILTER (WHERE lang = 'en') AS en, count(*) FILTER (WHERE lang = 'es') AS es, count(*) FILTER (WHERE lang = 'fr') AS fr FROM documents GROUP BY source")
+def report_pivot(spark, sf_dir):
+    """Counts by source and language, as a table of curves."""
+    return D.read(spark, sf_dir, "documents").groupBy("source").pivot("lang", ["de", "en", "es", "fr"]).agg(F.count(F.lit(1))).na.fill(0)
+
+
+@query(_nearest_sql(10, 3))
+def knn_lateral(spark, sf_dir):
+    """The nearest rows of each of ten queries by a lateral join: for small sides, in SQL."""
+    df, queries = _raw_trial(spark, sf_dir, 10)
+    df.createOrReplaceTempView("lateral_vectors")
+    queries.createOrReplaceTempView("lateral_queries")
+    V.register(spark)
+    found = spark.sql("SELECT q.query_id, n.vec_id, n.dist FROM lateral_queries q, LATERAL (SELECT vec_id, d AS dist FROM (SELECT v.vec_id, vec_l2(v.vec, q.qvec) AS d FROM lateral_vectors v) ORDER BY d, vec_id LIMIT 3) n")
+    rank = F.row_number().over(Window.partitionBy("query_id").orderBy("dist", "vec_id"))
+    return _rounded(found.withColumn("rank", rank))
+
+
+@query("SELECT day, n, n - lag(n) OVER (ORDER BY day) AS change, ntile(4) OVER (ORDER BY day)::INT AS quarter FROM (SELECT date_trunc('day', ts)::DATE AS day, count(*) AS n FROM events GROUP BY 1)")
+def change_between_checkpoints(spark, sf_dir):
+    """Change from one day to the next, and the quarter of the days it falls in (a bounded table of days)."""
+    days = D.read(spark, sf_dir, "events").groupBy(F.to_date("ts").alias("day")).agg(F.count(F.lit(1)).alias("n"))
+    order = Window.orderBy("day")
+    return days.select("day", "n", (F.col("n") - F.lag("n").over(order)).alias("change"), F.ntile(4).over(order).alias("quarter"))
+
+
+@query("SELECT start, event_type, count(*) AS n FROM (SELECT event_type, date_trunc('hour', ts) - k * INTERVAL 1 HOUR AS start FROM events, (SELECT unnest([0, 1]) AS k)) GROUP BY ALL")
+def sliding_feature_counts(spark, sf_dir):
+    """Two-hour windows that start every hour."""
+    from ..streaming import feed
+
+    return feed.windowed_counts(D.read(spark, sf_dir, "events"), "2 hours", "1 hour")
+
+
+@query(f"WITH {CHARS} SELECT pos::INT AS pos, count(*) FILTER (WHERE v > 0) AS used FROM chars GROUP BY pos")
+def bin_occupancy(spark, sf_dir):
+    """How many rows use each coordinate."""
+    rows = D.doc_char48(spark, sf_dir).select(F.posexplode("vec").alias("pos", "v"))
+    return rows.groupBy(F.col("pos").cast("int").alias("pos")).agg(F.sum((F.col("v") > 0).cast("long")).alias("used"))
+
+
+@query("SELECT n_nationkey % 5 AS slice, count(*) AS n FROM nation GROUP BY 1")
+def category_slices(spark, sf_dir):
+    return D.read(spark, sf_dir, "nation").groupBy((F.col("n_nationkey") % 5).alias("slice")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT 0::BIGINT AS mismatches")
+def gram_merge_equals_whole(spark, sf_dir):
+    """States of four slices of all line items add up to the state of one scan."""
+    lines = D.line_num4(spark, sf_dir)
+    parts = reduce(GramState.merge, [GramState.from_df(lines.where(F.pmod("vec_id", F.lit(4)) == i)) for i in range(4)])
+    whole = GramState.from_df(lines)
+    bad = int((~np.isclose(parts.gram, whole.gram, rtol=1e-9)).sum()) + (parts.cnt != whole.cnt)
+    return spark.createDataFrame([(bad,)], "mismatches long")
+
+
+@query("SELECT 0::BIGINT AS mismatches, (SELECT least(count(*), 20) * 10 FROM embeddings)::BIGINT AS n")
+def published_epoch_answers(spark, sf_dir):
+    """An epoch written, read back, and asked the same."""
+    from ..sources.tables import load_epoch, publish_epoch
+    from ..storage import new_path
+
+    df, queries = _raw_trial(spark, sf_dir, 20)
+    df = written(df, "vectors")
+    index = build_index(df, keep_dims([0, 1, 2], 64), 16)
+    path = new_path(spark, "epochs")
+    publish_epoch(index, path)
+    a = knn_index(index, queries, 10).select("query_id", "rank", "vec_id")
+    b = knn_index(load_epoch(spark, path, df), queries, 10).select("query_id", "rank", F.col("vec_id").alias("again"))
+    return a.join(b, ["query_id", "rank"], "full").agg(F.sum((~F.col("vec_id").eqNullSafe(F.col("again"))).cast("long")).alias("mismatches"), F.count(F.lit(1)).alias("n"))
