@@ -82,6 +82,20 @@ def ending(word: bytes, endings: int = ENDINGS) -> int:
     return zlib.crc32(word[-2:]) % endings
 
 
+def most_frequent(counts: DataFrame, most: int) -> DataFrame:
+    """The ``most`` most frequent words, ties by word.
+
+    A histogram of the counts' logarithms gives a threshold first, so that few rows more than wanted are sorted.
+    """
+    step = F.floor(F.log2("n") * 8).cast("int")
+    have, least = 0, 0
+    for r in sorted(counts.groupBy(step.alias("s")).agg(F.count(F.lit(1)).alias("v")).collect(), reverse=True):
+        have, least = have + r.v, r.s
+        if have >= most:
+            break
+    return counts.where(step >= least).orderBy(F.desc("n"), "w").limit(most)
+
+
 class Lexicon:
     """The most frequent words with counts; the first ``classes`` of them are classes of their own.
 
@@ -299,7 +313,7 @@ def score(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", modulu
     training = docs.where(~held_out(doc_id, modulus, remainder))
     counts = materialize(token_counts(training, text), "counts")
     total = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count(F.lit(1)).alias("v")).first()
-    top = counts.orderBy(F.desc("n"), "w").limit(LEXICON).collect()
+    top = most_frequent(counts, LEXICON).collect()
     by_ending = np.zeros((ENDINGS, 2))
     for r in counts.groupBy((F.crc32(F.substring("w", -2, 2)) % ENDINGS).alias("e")).agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("v")).collect():
         by_ending[r.e] = r.n, r.v

@@ -162,6 +162,13 @@ def test_lm_base_is_exact_and_beaten(spark, sf):
     assert held[1] > held[0]
 
 
+def test_most_frequent_words(spark):
+    rows = [(f"w{i}".encode(), 1 + i * i % 97) for i in range(400)]
+    got = lm.most_frequent(spark.createDataFrame(rows, "w binary, n long"), 50).collect()
+    assert [(bytes(r.w), r.n) for r in got] == sorted(rows, key=lambda x: (-x[1], x[0]))[:50]
+    assert lm.most_frequent(spark.createDataFrame([], "w binary, n long"), 5).count() == 0
+
+
 def small_lexicon():
     counts = Counter({b"a": 5, b"b": 4, b"": 3, b"cc": 2, b"dd": 1, b"ee": 1})
     by_ending = np.zeros((4, 2))
