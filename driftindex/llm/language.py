@@ -146,7 +146,8 @@ def _predicted(batches: Iterator[pa.RecordBatch], shared) -> Iterator[pa.RecordB
         scores[begin : begin + len(new)] = model.scores(new)
         langs, shares = [], []
         for words in docs:
-            if not words or not size:
+            # runs may hold number signs that are no letters
+            if not size or not (any(map(str.isalpha, words)) or any(map(str.isalpha, "".join(words)))):
                 langs.append("und")
                 shares.append(0.0)
                 continue

@@ -138,10 +138,10 @@ def test_backoff_goes_to_shorter_grams():
 
 
 def test_language_edge_rows(frame):
-    docs = frame([(1, None, "a"), (2, "123 !?", "a"), (3, "some words", "a"), (4, "andere wörter", "b"), (5, "some", None)], "doc_id long, text string, lang string")
+    docs = frame([(1, None, "a"), (2, "123 !?", "a"), (3, "some words", "a"), (4, "andere wörter", "b"), (5, "some", None), (6, "½ ² ٣", None)], "doc_id long, text string, lang string")
     model = language.train(docs)
     got = {r.doc_id: r for r in language.identify(docs, model).collect()}
-    assert (got[1].lang_pred, got[2].lang_pred, got[1].score) == ("und", "und", 0.0)
+    assert (got[1].lang_pred, got[2].lang_pred, got[6].lang_pred, got[1].score) == ("und", "und", "und", 0.0)
     assert (got[3].lang_pred, got[4].lang_pred, got[5].lang_pred) == ("a", "b", "a")
     assert language.identify(docs, language.train(docs.where("false"))).first().lang_pred == "und"
 
