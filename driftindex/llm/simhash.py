@@ -27,6 +27,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, functions as F
 
+from . import near_copies
 from .common import free_name, materialize, small_batches, text_bytes
 from .components import components
 
@@ -185,16 +186,18 @@ def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "tex
     return prints.join(groups, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = 3) -> DataFrame:
-    """The rows of ``docs`` with one row of each group: the smallest doc_id (null last), of equal ids any one."""
+def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = near_copies.SHINGLE, least: float = near_copies.SIMILARITY) -> DataFrame:
+    """The rows of ``docs`` with one row of each group: the smallest doc_id (null last), of equal ids any one.
+
+    Groups are linked by the similarity of word shingles (``near_copies``), not by fingerprints.
+    """
     row = free_name(docs, "row_number_of_table")
     rows = materialize(docs.withColumn(row, F.monotonically_increasing_id()), "rows")
-    prints = materialize(fingerprints(rows, doc_id=row, text=text, shingle=shingle).withColumnRenamed("doc_id", "row"), "fingerprints")
     ids = rows.select(F.col(row).alias("row"), F.col(doc_id).cast("long").alias("doc_id"))
-    groups = group(prints.select("fp", F.col("row").alias("doc_id"))).withColumnRenamed("component_id", "component")
-    best = prints.join(groups, "fp").join(ids, "row").groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row")).alias("best"))
-    chosen = best.select(F.col("best.row").alias(row))
-    return rows.join(chosen, row, "left_semi").drop(row)
+    found = materialize(near_copies.members(rows, row=row, text=text, shingle=shingle, least=least).join(ids, "row"), "members")
+    best = found.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row")).alias("best"))
+    gone = materialize(found.join(best.select(F.col("best.row").alias("row")), "row", "left_anti").select("row"), "gone")
+    return near_copies.pick(rows, row, gone, "left_anti").drop(row)
 
 
 def op6_simhash(spark, sf_dir: str) -> DataFrame:
