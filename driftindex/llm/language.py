@@ -1,8 +1,8 @@
 """Language identification with word-first backoff (operator 10).
 
 Training counts words by language over all training documents. Of each language the ``WORDS`` most frequent
-words are kept (a bound on the model, not on what is counted); character n-grams of 1 to ``GRAMS`` letters are
-counted over those words by frequency, word borders marked. A known word scores its smoothed log frequency in
+words are kept (a bound on the model), each with its counts in all languages; character n-grams of 1 to ``GRAMS``
+letters are counted over the kept words by frequency, word borders marked. A known word scores its smoothed log frequency in
 every language. An unseen word backs off: it is scored by its n-grams of the greatest length of which at
 least half are known, then the next shorter, down to single characters. A document's score for a language is
 the mean over its words; the result's score is the softmax share of the best language over the mean scores.
@@ -119,11 +119,12 @@ class BackoffModel:
 
 
 def train(docs: DataFrame, *, text: str = "text", lang: str = "lang", words: int = WORDS, grams: int = GRAMS) -> BackoffModel:
-    """Counts over all rows; the driver gets ``words`` rows a language and no more."""
+    """Counts over all rows; the driver gets ``words`` words a language at most, each with its counts in all languages."""
     counts = materialize(word_counts(docs, text, lang), "words")
     totals = {r.lang: r.n for r in counts.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
     rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "word"))
-    top = counts.withColumn("rank", rank).where(F.col("rank") <= words).select("lang", "word", "n")
+    kept = counts.withColumn("rank", rank).where(F.col("rank") <= words).select("word").distinct()
+    top = counts.join(kept, "word", "left_semi").select("lang", "word", "n")
     return BackoffModel([(r.lang, r.word, r.n) for r in top.collect()], totals, grams)
 
 

@@ -1,0 +1,11 @@
+import numpy as np
+import pytest
+
+from driftindex.llm import language
+
+
+def test_a_kept_word_keeps_its_counts_in_all_languages(frame):
+    docs = frame([(1, "both both alpha alpha alpha", "x"), (2, "both", "y")], "doc_id long, text string, lang string")
+    model = language.train(docs, words=1)
+    x, y = model.word_scores[model.words["both"]]
+    assert x == pytest.approx(np.log(2.5 / 6)) and y == pytest.approx(np.log(1.5 / 2))
