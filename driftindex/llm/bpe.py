@@ -157,12 +157,15 @@ class WordBPE:
         return out
 
     # -- texts ------------------------------------------------------------------------------------
-    def split(self, text: str) -> list[str]:
-        """The text's normalised words (white space never lies inside a piece) and special strings."""
+    def split(self, text: str) -> list[str | int]:
+        """The text's normalised words (white space never lies inside a piece); a special string stands as its id.
+
+        Special strings are found in the text as it is: a word that looks like one after lower-casing is a word.
+        """
         if "<|" in text and self._specials:
-            out: list[str] = []
+            out: list[str | int] = []
             for i, part in enumerate(self._specials.split(text)):
-                out += [part] if i % 2 else self._words(part)
+                out += [self.special[part]] if i % 2 else self._words(part)
             return out
         return self._words(text)
 
@@ -180,12 +183,12 @@ class WordBPE:
     def pieces(self, word: str) -> list[bytes]:
         return [word.encode()] if word.isalpha() else [p.encode() for p in self._pieces.findall(word)]
 
-    def encode_words(self, words: Iterable[str]) -> dict[str, list[int]]:
-        """Token ids of each word as ``split`` gives them."""
-        parts = {w: self.pieces(w) for w in words if w not in self.special}
+    def encode_words(self, words: Iterable[str | int]) -> dict[str | int, list[int]]:
+        """Token ids of each word or special id as ``split`` gives them."""
+        parts = {w: self.pieces(w) for w in words if isinstance(w, str)}
         ids = self.encode_pieces(p for ps in parts.values() for p in ps)
-        out = {w: ids[ps[0]] if len(ps) == 1 else [t for p in ps for t in ids[p]] for w, ps in parts.items()}
-        out |= {w: [self.special[w]] for w in words if w in self.special}
+        out: dict[str | int, list[int]] = {w: ids[ps[0]] if len(ps) == 1 else [t for p in ps for t in ids[p]] for w, ps in parts.items()}
+        out |= {w: [w] for w in words if isinstance(w, int)}
         return out
 
     def encode(self, text: str) -> list[int]:
@@ -212,8 +215,8 @@ def _tokenizer(file: bytes) -> WordBPE:
 
 def _encoded(batches: Iterator[pa.RecordBatch], file: bytes, keep: bool) -> Iterator[pa.RecordBatch]:
     bpe = _tokenizer(file)
-    ids_of: dict[str, bytes] = {}
-    text_of: dict[str, bytes] = {}
+    ids_of: dict[str | int, bytes] = {}
+    text_of: dict[str | int, bytes] = {}
     for batch in small_batches(batches, "body"):
         docs = [bpe.split(b.decode("utf-8", "replace")) for b in batch.column("body").to_pylist()]
         fresh = set().union(*docs).difference(ids_of)

@@ -35,6 +35,21 @@ def test_special_strings_and_decoding():
     assert OWN.decode(ids) == REFERENCE.decode(ids, skip_special_tokens=False)
 
 
+def test_words_that_become_special_strings_by_lower_case_are_words():
+    for text in ("<|ENDOFTEXT|>", "a <|StartOfText|> b", "<|EndOfText|><|endoftext|> <|STARTOFTEXT|>x<|startoftext|>", "<|endoftext", "<|endoftext|"):
+        ids = REFERENCE.encode(text, add_special_tokens=False).ids
+        assert OWN.encode(text) == ids
+        assert OWN.decode(ids) == REFERENCE.decode(ids, skip_special_tokens=False)
+
+
+def test_special_strings_in_documents(frame):
+    texts = ["<|ENDOFTEXT|> a <|endoftext|>", "b <|Startoftext|>", "<|startoftext|>"]
+    got = {r.doc_id: r for r in bpe.encode_documents(frame(list(enumerate(texts))), keep=True).collect()}
+    for i, text in enumerate(texts):
+        ids = REFERENCE.encode(text, add_special_tokens=False).ids
+        assert got[i].ids == ids and got[i].decoded == REFERENCE.decode(ids, skip_special_tokens=False)
+
+
 def test_trie_walk_shares_prefixes():
     words = ["a", "an", "and", "andes", "anderson", "b", "banana", "bananas"]
     ids = OWN.encode_pieces([w.encode() for w in words])
