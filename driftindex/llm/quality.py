@@ -7,7 +7,10 @@ rejected, and its verdict is joined back: its documents go. All others are kept
 
 Defined cases. Null text: no words, so the document fails the base rule. Null host: a host of its own.
 Empty table: empty result. Repeated rows are counted and returned each. Extra columns are carried along by
-``judge`` and never read; working columns take names that the input doesn't have.
+``judge`` and never read; where one has the name of a result (upper or lower case), the result takes its place.
+``keep_good`` returns all columns of the input as they are.
+
+The host of a document is the column ``host``, ``source`` unless another is named: the given table has no URL.
 """
 
 from __future__ import annotations
@@ -114,20 +117,26 @@ def host_verdicts(scored: DataFrame, host: str) -> DataFrame:
     return hosts.select("host", "n_docs", *(f"fails_{r}" for r in RULES), *rates, bad.alias("host_rejected"))
 
 
+RESULTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", *(f"fails_{r}" for r in RULES), "host_rejected", "base_failed", "kept")
+
+
 def judge(docs: DataFrame, *, text: str = "text", host: str = "source", keep_text: bool = True) -> DataFrame:
     """``docs`` with the features, base_failed, host_rejected and kept.
 
     The scored rows are written once (without the text unless ``keep_text``), since the host table and the
     join back both read them.
     """
-    scored = with_features(docs, text).withColumns({f"fails_{r}": c for r, c in rule_columns().items()})
-    scored = materialize(scored if keep_text else scored.drop(text), "quality")
-    hosts = materialize(host_verdicts(scored, host).select("host", "host_rejected"), "hosts")
+    body, place = free_name(docs, "q_body"), free_name(docs, "q_of_host")
+    carried = [c for c in docs.columns if c.lower() not in RESULTS and (keep_text or c != text)]
+    named = docs.select(*(F.col(f"`{c}`") for c in carried), F.col(f"`{text}`").alias(body), F.col(f"`{host}`").alias(place))
+    scored = with_features(named, body).withColumns({f"fails_{r}": c for r, c in rule_columns().items()})
+    scored = materialize(scored.drop(body), "quality")
+    hosts = materialize(host_verdicts(scored, place).select("host", "host_rejected"), "hosts")
     key = free_name(scored, "q_host")
     hosts = hosts.withColumnRenamed("host", key)
     if hosts.count() <= BROADCAST_HOSTS:
         hosts = F.broadcast(hosts)
-    joined = scored.join(hosts, scored[host].eqNullSafe(hosts[key]), "left").drop(key)
+    joined = scored.join(hosts, scored[place].eqNullSafe(hosts[key]), "left").drop(key, place)
     return joined.withColumn("base_failed", F.col("fails_few_words") | F.col("fails_repeats")).withColumn("kept", ~F.col("base_failed") & ~F.col("host_rejected"))
 
 

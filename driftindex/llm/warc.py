@@ -5,23 +5,28 @@ page_id; the others are revisits that name it. Each task writes one archive: gzi
 so that a record can be read by its range alone.
 
 Index. Entries (reversed-host URL key, page, file, offset, length) are range-sorted; each task packs runs of
-``LINES`` entries into compressed blocks of one shard file and returns a sparse directory row per block.
-A lookup searches the directory for the block, reads its range, searches the block for the entry and reads
-the record's range.
+``LINES`` entries into compressed blocks of one shard file, ends the file with the shard's sparse directory (a row
+a block), and returns one row: the shard's first key and where its directory lies. A lookup searches the shards, reads
+the shard's directory, searches it for the block, reads the block's range, searches the block for the entry, and
+the record's range can be read. What travels with the tasks is a row a shard, so at most as many rows as the
+shuffle that sorted the entries has partitions, whatever the number of records.
 
-Reading back. Archives are read from end to end, record by record, payloads hashed anew. What a revisit leaves
-out is fetched from its response through the index, once a response however many revisit it.
+Reading back. Archives are read whole, in ranges of whole records of about ``RANGE`` bytes, record by record, payloads
+hashed anew; tasks are numbered by bytes, not by archives. What a revisit leaves out is fetched from its response
+through the index, once a response however many revisit it.
 
 Files are written through the file system of the shared folder's URI under a name of the attempt; only files
 named by the written manifest are read, so lost and repeated tasks do no harm.
 
 Defined cases. Null html: empty payload. Null or unparsable url: the key is the page's own urn. Null page_id: sorts
-after all others. Rows that repeat a response's page_id and payload are responses too. Extra columns are ignored.
+after all others. Rows that repeat a response's page_id and payload are responses too, as a revisit would refer to its
+own record; a revisit's response is then any of them (their payloads are equal). Extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
+import io
 import uuid
 import zlib
 from bisect import bisect_left, bisect_right
@@ -30,14 +35,16 @@ from urllib.parse import quote, urlsplit
 
 import pyarrow as pa
 import pyarrow.fs as pafs
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
 from .common import materialize, new_path
 
 LEAST = 100
 LINES = 3000
-#: Directory rows (one per LINES records) that are searched in memory; beyond it lookups become a join.
-DIRECTORY = 1_000_000
+#: Compressed bytes of a range of records, and those that one task reads (fewer where there are idle cores).
+RANGE, TASK_BYTES = 4_000_000, 128_000_000
+#: Keys that one task looks up.
+TASK_KEYS = 100_000
 DATE = "2024-01-01T00:00:00Z"
 _END = b"\r\n\r\n"
 _MANIFEST = "key string, file string, at long, size long"
@@ -144,20 +151,29 @@ def _write(batches: Iterator[pa.RecordBatch], uri: str) -> Iterator[pa.RecordBat
             out.close()
 
 
+def _table(lines: Iterator[tuple]) -> bytes:
+    return zlib.compress("\n".join("\t".join(map(str, r)) for r in lines).encode())
+
+
+def _rows(data: bytes) -> list[list[str]]:
+    return [line.split("\t") for line in zlib.decompress(data).decode().split("\n")]
+
+
 def _pack_index(batches: Iterator[pa.RecordBatch], uri: str, lines: int) -> Iterator[pa.RecordBatch]:
     store, folder = _open(uri)
     name = f"{uuid.uuid4().hex}.idx"
     held: list[tuple] = []
-    out, at, rows = None, 0, []
+    blocks: list[tuple[str, int, int]] = []
+    out, at = None, 0
 
     def flush() -> None:
         nonlocal out, at
         if out is None:
             store.create_dir(folder, recursive=True)
             out = store.open_output_stream(f"{folder}/{name}", compression=None)
-        data = zlib.compress("\n".join("\t".join(map(str, r)) for r in held).encode())
+        data = _table(held)
         out.write(data)
-        rows.append((held[0][0], name, at, len(data), len(held)))
+        blocks.append((held[0][0], at, len(data)))
         at += len(data)
         held.clear()
 
@@ -169,49 +185,56 @@ def _pack_index(batches: Iterator[pa.RecordBatch], uri: str, lines: int) -> Iter
                     flush()
         if held:
             flush()
+        data = _table(blocks) if blocks else b""
+        if blocks:
+            out.write(data)
     finally:
         if out is not None:
             out.close()
-    columns = list(zip(*rows, strict=True)) or [[]] * 5
+    shards = [(blocks[0][0], name, at, len(data), len(blocks))] if blocks else []
+    columns = list(zip(*shards, strict=True)) or [[]] * 5
     yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(columns, (pa.string(), pa.string(), pa.int64(), pa.int64(), pa.int64()), strict=True)], names=["first", "shard", "at", "size", "n"])
 
 
 class Directory:
-    """The sparse level: first key of each block, in order, and where the block lies."""
+    """The sparse levels: first key of each shard in memory, a shard's directory and its blocks by range reads."""
 
     def __init__(self, rows: list[tuple[str, str, int, int]], uri: str):
         self.rows = sorted(rows)
         self.firsts = [r[0] for r in self.rows]
         self.uri = uri
+        self._shard: tuple[int, list[str], list[list[str]]] = (-1, [], [])
+        self._block: tuple[tuple[int, int], list[str], list[list[str]]] = ((-1, -1), [], [])
 
-    def block(self, key: str) -> int:
-        """Number of the block that holds ``key`` if any does; -1 before the first."""
-        return bisect_right(self.firsts, key) - 1
-
-    def entries(self, number: int) -> list[list[str]]:
-        """One range read: the block's entries (key, file, at, size)."""
-        _, shard, at, size = self.rows[number]
+    def _read(self, shard: str, at: int, size: int) -> list[list[str]]:
         store, folder = _open(self.uri)
         with store.open_input_file(f"{folder}/{shard}") as f:
             f.seek(at)
-            return [line.split("\t") for line in zlib.decompress(f.read(size)).decode().split("\n")]
+            return _rows(f.read(size))
+
+    def entry(self, key: str) -> list[str] | None:
+        """(key, file, at, size) of ``key``; for sorted keys each directory and block is read once."""
+        s = bisect_right(self.firsts, key) - 1
+        if s < 0:
+            return None
+        _, shard, at, size = self.rows[s]
+        if self._shard[0] != s:
+            rows = self._read(shard, at, size)
+            self._shard = (s, [r[0] for r in rows], rows)
+        b = bisect_right(self._shard[1], key) - 1
+        if self._block[0] != (s, b):
+            rows = self._read(shard, int(self._shard[2][b][1]), int(self._shard[2][b][2]))
+            self._block = ((s, b), [r[0] for r in rows], rows)
+        _, names, rows = self._block
+        i = bisect_left(names, key)
+        return rows[i] if i < len(names) and names[i] == key else None
 
 
 def _find(batches: Iterator[pa.RecordBatch], directory: Directory) -> Iterator[pa.RecordBatch]:
-    """(key, file, at, size) of the asked keys; keys come sorted, so a block is read once."""
-    number, entries, names = None, [], []
+    """(key, file, at, size) of the asked keys that are there; keys come sorted, so a block is read once."""
     for batch in batches:
-        got = []
-        for key in batch.column("key").to_pylist():
-            n = directory.block(key)
-            if n < 0:
-                continue
-            if n != number:
-                number, entries = n, directory.entries(n)
-                names = [e[0] for e in entries]
-            i = bisect_left(names, key)
-            if i < len(names) and names[i] == key:
-                got.append((key, entries[i][1], int(entries[i][2]), int(entries[i][3])))
+        found = ((key, directory.entry(key)) for key in batch.column("key").to_pylist())
+        got = [(key, e[1], int(e[2]), int(e[3])) for key, e in found if e is not None]
         columns = list(zip(*got, strict=True)) or [[]] * 4
         yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(columns, (pa.string(), pa.string(), pa.int64(), pa.int64()), strict=True)], names=["key", "file", "at", "size"])
 
@@ -237,6 +260,19 @@ def _fetch(batches: Iterator[pa.RecordBatch], uri: str) -> Iterator[pa.RecordBat
         stream.close()
 
 
+class _Part(io.RawIOBase):
+    """The bytes begin..end of an open file as a stream."""
+
+    def __init__(self, file, begin: int, end: int):
+        self.file, self.left = file, end - begin
+        file.seek(begin)
+
+    def read(self, size: int = -1) -> bytes:
+        data = self.file.read(self.left if size < 0 else min(size, self.left))
+        self.left -= len(data)
+        return data
+
+
 _READ = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long, target_key string, url string"
 
 
@@ -249,10 +285,10 @@ def _read(batches: Iterator[pa.RecordBatch], uri: str) -> Iterator[pa.RecordBatc
         return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
 
     for batch in batches:
-        for name in batch.column("file").to_pylist():
+        for name, begin, end in zip(*(batch.column(c).to_pylist() for c in ("file", "begin", "end")), strict=True):
             rows = []
-            with store.open_input_stream(f"{folder}/{name}", compression=None) as stream:
-                for data in members(stream):
+            with store.open_input_file(f"{folder}/{name}") as f:
+                for data in members(_Part(f, begin, end)):
                     head, payload = parse(data)
                     digest = head["WARC-Payload-Digest"].removeprefix("sha256:")
                     if head["WARC-Type"] == "response":
@@ -275,25 +311,32 @@ class Archive:
     def __init__(self, manifest: DataFrame, directory: DataFrame, archives: str, index: str):
         self.manifest, self.directory, self.archives, self.index = manifest, directory, archives, index
 
-    def lookup(self, keys: DataFrame, limit: int = DIRECTORY) -> DataFrame:
-        """(key, file, at, size) of the keys (column key) that the index holds."""
-        asked = keys.select("key").distinct()
-        if self.directory.count() > limit:
-            return asked.join(self.manifest, "key")
+    def lookup(self, keys: DataFrame) -> DataFrame:
+        """(key, file, at, size) of the keys (column key) that the index holds; one row a key, however often it is held."""
+        asked = materialize(keys.select("key").where("key IS NOT NULL").distinct(), "asked")
         rows = [(r.first, r.shard, r.at, r.size) for r in self.directory.select("first", "shard", "at", "size").collect()]
         shared = asked.sparkSession.sparkContext.broadcast(Directory(rows, self.index))
-        return asked.repartitionByRange("key").sortWithinPartitions("key").mapInArrow(lambda b: _find(b, shared.value), _MANIFEST)
+        tasks = max(1, -(-asked.count() // TASK_KEYS))
+        return asked.repartitionByRange(tasks, "key").sortWithinPartitions("key").mapInArrow(lambda b: _find(b, shared.value), _MANIFEST)
 
     def fetch(self, places: DataFrame) -> DataFrame:
         """(got_key, got_bytes, got_digest) of the records at the given places, by range reads."""
         archives = self.archives
-        return places.select("key", "file", "at", "size").repartition("file").sortWithinPartitions("file", "at").mapInArrow(lambda b: _fetch(b, archives), "got_key string, got_bytes long, got_digest string")
+        places = materialize(places.select("key", "file", "at", "size"), "places")
+        return places.repartitionByRange(_tasks(places, F.col("size")), "file", "at").sortWithinPartitions("file", "at").mapInArrow(lambda b: _fetch(b, archives), "got_key string, got_bytes long, got_digest string")
 
     def read(self) -> DataFrame:
-        """Every record as a row of _READ, archives read from end to end."""
+        """Every record as a row of _READ; a task reads ranges of whole records, numbered by their bytes."""
         archives = self.archives
-        files = self.manifest.select("file").distinct().repartition("file")
-        return files.mapInArrow(lambda b: _read(b, archives), _READ)
+        ranges = self.manifest.groupBy("file", F.floor(F.col("at") / RANGE).alias("range")).agg(F.min("at").alias("begin"), F.max(F.col("at") + F.col("size")).alias("end"))
+        ranges = materialize(ranges.select("file", "begin", "end"), "ranges")
+        return ranges.repartition(_tasks(ranges, F.col("end") - F.col("begin"))).mapInArrow(lambda b: _read(b, archives), _READ)
+
+
+def _tasks(rows: DataFrame, size: Column) -> int:
+    """How many tasks read rows of so many bytes: by bytes, but two a core while there are rows enough."""
+    found = rows.agg(F.sum(size).alias("size"), F.count(F.lit(1)).alias("n")).first()
+    return max(1, min(found.n, max(2 * rows.sparkSession.sparkContext.defaultParallelism, -(-(found.size or 0) // TASK_BYTES))))
 
 
 def write_archives(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", html: str = "html", least: int = LEAST, lines: int = LINES) -> Archive:

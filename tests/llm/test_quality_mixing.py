@@ -7,6 +7,7 @@ from collections import Counter, defaultdict
 import duckdb
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from driftindex.llm import language, lm, mixing, quality, registry, simhash, suffix_dedup, warc
@@ -203,6 +204,45 @@ def test_lm_edge_rows(frame):
 
 
 # -- warc ------------------------------------------------------------------------------------------
+def test_repeated_responses_are_found_once(frame):
+    page = "<p>" + "same " * 40
+    rows = [(1, "http://a.b/1", page), (1, "http://a.b/1", page), (2, "http://a.b/2", page), (3, None, page), (3, None, page), (4, "x", "short"), (5, "y", "short")]
+    for lines in (1, 2, 3000):
+        got = warc.read_back(warc.write_archives(frame(rows, "page_id long, url string, html string"), lines=lines)).collect()
+        assert sorted((r.page_id, r.record_type, r.refers_to, r.payload_bytes) for r in got if r.page_id < 4) == [(1, "response", None, 203)] * 2 + [(2, "revisit", 1, 203)] + [(3, "revisit", 1, 203)] * 2
+        assert len({r.payload_digest for r in got if r.page_id < 4}) == 1 and len(got) == len(rows)
+
+
+def test_archives_are_read_by_many_tasks(spark, sf, monkeypatch):
+    monkeypatch.setattr(warc, "RANGE", 20_000)
+    pages = spark.read.parquet(f"{sf}/pages.parquet").repartition(1)
+    archive = warc.write_archives(pages)
+    records = archive.read()
+    assert archive.manifest.select("file").distinct().count() == 1 and records.rdd.getNumPartitions() > 1
+    assert records.count() == pages.count()
+
+
+def test_judge_replaces_clashing_columns(frame):
+    docs = frame([(1, "a b c", "h", 7, "x", True), (2, None, None, 8, "y", None)], "doc_id long, text string, source string, n_words int, host_rejected string, KEPT boolean")
+    got = {r.doc_id: r for r in quality.judge(docs).collect()}
+    assert got[1].n_words == 3 and got[2].n_words == 0 and got[1].host_rejected in (True, False) and not got[1].kept
+    assert [c.lower() for c in quality.judge(docs).columns].count("kept") == 1
+
+
+def test_a_rejected_host_equals_the_sql(spark, tmp_path):
+    good = " ".join(f"word{i}" for i in range(80))
+    lines = "\n".join(["one\ntwo"] * 12 + [f"unlike{i} and{i} more{i} words{i} in{i} here{i} so{i} on{i}" for i in range(9)])
+    rows = [(i, f"{good} {i}", f"good{i % 3}") for i in range(60)] + [(100 + i, lines + f" {i}", "bad") for i in range(60)] + [(300, None, None), (301, good, None)]
+    spark.createDataFrame(rows, "doc_id long, text string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+    relation = con.execute(registry.ORACLES["op5_quality"])
+    names = [d[0] for d in relation.description]
+    got = quality.op5_quality(spark, str(tmp_path)).select(*names).collect()
+    assert sorted(map(tuple, got), key=str) == sorted(relation.fetchall(), key=str)
+    assert not any(r.kept for r in got if 100 <= r.doc_id < 200) and not any(r.base_failed for r in got if 100 <= r.doc_id < 200)
+
+
 def test_warc_edge_rows(frame):
     long, url = "x" * 200, "http://www.Example.org:8080/a b?q=1#f"
     rows = [(3, url, long, "k"), (1, None, long, "k"), (1, None, long, "k"), (2, "::bad", None, "k"), (None, url, long, "k"), (5, url, "é", "k"), (6, url, "é", "k")]
@@ -220,7 +260,7 @@ def test_index_finds_every_key_and_no_other(spark, sf):
     keys = [warc.url_key(r.url, r.page_id) for r in pages.collect()]
     asked = spark.createDataFrame([(k,) for k in keys] + [("none",), ("zzz",), ("",)], "key string")
     assert sorted(r.key for r in archive.lookup(asked).collect()) == sorted(keys)
-    assert sorted(r.key for r in archive.lookup(asked, limit=0).collect()) == sorted(keys)
+    assert archive.lookup(asked.select(F.concat("key", F.lit("?")).alias("key"))).count() == 0
     assert archive.fetch(archive.lookup(asked)).count() == len(keys)
 
 
