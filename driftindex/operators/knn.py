@@ -41,12 +41,14 @@ def native_distance(a, b, metric: str = "l2"):
 
 
 def collected(queries: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    rows = queries.select("query_id", "qvec").limit(QUERY_CELLS).collect()
+    """The whole query set, or an error: one more row than may travel is asked for, so none is ever left out."""
+    first = queries.select(F.size("qvec").alias("d")).first()
+    most = QUERY_CELLS // max(first.d, 1) if first else 0
+    rows = queries.select("query_id", "qvec").limit(most + 1).collect()
+    if len(rows) > most:
+        raise ValueError(f"more than {most} queries are too many for a scan; send them in blocks, or through an index")
     ids = np.array([r.query_id for r in rows], np.int64)
-    block = np.array([r.qvec for r in rows], float).reshape(len(rows), -1)
-    if block.size > QUERY_CELLS:
-        raise ValueError(f"{len(rows)} queries are too many for a scan; send them in blocks, or through an index")
-    return ids, block
+    return ids, np.array([r.qvec for r in rows], float).reshape(len(rows), -1 if rows else 0)
 
 
 def top_m(found: DataFrame, m: int) -> DataFrame:

@@ -9,9 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; only where that is unset (local tests) a temporary folder is set."""
+    """spark.checkpoint.dir of the session; only where that is unset in local mode (tests) a temporary folder is set."""
     found = spark.conf.get("spark.checkpoint.dir", None) or getattr(spark.sparkContext, "_driftindex_dir", None)
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         found = spark.sparkContext._driftindex_dir = "file://" + tempfile.mkdtemp(prefix="driftindex-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
