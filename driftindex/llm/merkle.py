@@ -7,32 +7,38 @@ texts (the root also covers the exact bytes). Differing branches locate an edit:
 and only below nodes that differ.
 
 The likeness of two trees is the share of leaf digests they have in common, counted as often as both have
-them, over the leaves of the larger one: 1 for equal texts, and robust to text that moves.
+them, over the leaves of the larger one: 1 for equal texts, and robust to text that moves. It comes from a walk from
+the roots: branches with an equal digest on the other side count whole, and only the others are opened; what is left
+open at the leaves are the places of the edits.
+
+Documents are range-sorted by id, so a task streams through its range and compares each document with the one before;
+the first and last document of each range meet in a second, small pass. What the driver holds is one number a range.
 
 Defined cases. Null text: the empty text; two empty texts are alike (1), an empty and another one are not (0).
-Next document: descending doc_id, of equal ids by text; null ids come last. After the last comes the first, so
-a lone document is its own next one. Repeated rows count as documents. Extra columns are ignored.
+Next document: descending doc_id, of equal ids by a hash of the text; null ids come last. After the last comes the first,
+so a lone document is its own next one. Repeated rows count as documents. Extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
-from bisect import bisect_left
 from collections import Counter
+from collections.abc import Iterator
 
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, functions as F
 
+from .common import materialize, small_batches
+
 PASSAGE = 4
 #: Paragraphs whose digests a task keeps: an edited text shares most of its own with its parents.
 MEMO = 20_000
 DIGEST = 16
-#: Bytes of text a range of ids should hold; ranges are the unit of the shuffle.
-RANGE_BYTES = 8_000_000
 
 SCHEMA = (
     "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, "
-    "n_leaves long, first_edit array<int>"
+    "n_leaves long, n_differing long, first_edit array<int>"
 )
 
 
@@ -59,17 +65,34 @@ def _paragraph(line: bytes) -> tuple[bytes, list[bytes]] | None:
     return (_digest(b"paragraph", found), found) if found else None
 
 
+def _unmatched(own: list[tuple], far: list[tuple]) -> tuple[list[tuple], list]:
+    """What a level leaves open: (place, children) of own branches and children of far ones without an equal digest."""
+    waiting = Counter(d for d, _ in far)
+    left = []
+    for at, d, kids in own:
+        if waiting[d]:
+            waiting[d] -= 1
+        else:
+            left.append((at, kids))
+    open_ = []
+    for d, kids in far:
+        if waiting[d]:
+            waiting[d] -= 1
+            open_.append(kids)
+    return left, open_
+
+
 class Tree:
     """root, sections [(digest, [(digest, [leaf digests])])] and the leaves of one text."""
 
-    __slots__ = ("leaves", "root", "sections", "size")
+    __slots__ = ("root", "sections", "size")
 
     def __init__(self, text: bytes, memo: dict[bytes, tuple[bytes, list[bytes]] | None] | None = None):
         memo = {} if memo is None else memo
         if len(memo) > MEMO:
             memo.clear()
         self.sections: list[tuple[bytes, list[tuple[bytes, list[bytes]]]]] = []
-        self.leaves: Counter[bytes] = Counter()
+        self.size = 0
         section: list[tuple[bytes, list[bytes]]] = []
 
         def close() -> None:
@@ -84,9 +107,8 @@ class Tree:
                 close()
                 continue
             section.append(paragraph)
-            self.leaves.update(paragraph[1])
+            self.size += len(paragraph[1])
         close()
-        self.size = sum(self.leaves.values())
         # blanks inside a passage are not in its words, so the root also covers the bytes themselves
         self.root = _digest(b"document", [d for d, _ in self.sections] + [hashlib.blake2b(text, digest_size=DIGEST).digest()])
 
@@ -94,15 +116,23 @@ class Tree:
     def fingerprint(self) -> str:
         return self.root.hex()
 
-    def likeness(self, other: Tree) -> float:
+    def differing(self, other: Tree) -> list[tuple[int, int, int]]:
+        """(section, paragraph, passage) of each leaf that has no equal one, of its own, in the other tree."""
+        if self.root == other.root:
+            return []
+        own, far = _unmatched([((i,), d, kids) for i, (d, kids) in enumerate(self.sections)], [(d, kids) for d, kids in other.sections])
+        own, far = _unmatched([((*at, i), d, kids) for at, kids in own for i, (d, kids) in enumerate(kids)], [x for kids in far for x in kids])
+        own, _ = _unmatched([((*at, i), d, None) for at, kids in own for i, d in enumerate(kids)], [(d, None) for kids in far for d in kids])
+        return [at for at, _ in own]
+
+    def likeness(self, other: Tree, differing: int | None = None) -> float:
+        """Share of common leaves; ``differing``: how many of this tree's leaves the other lacks, if known."""
         if self.root == other.root:
             return 1.0
         most = max(self.size, other.size)
         if not most:
             return 1.0
-        small, large = (self, other) if len(self.leaves) <= len(other.leaves) else (other, self)
-        get = large.leaves.get
-        return sum(min(n, get(d, 0)) for d, n in small.leaves.items()) / most
+        return (self.size - (len(self.differing(other)) if differing is None else differing)) / most
 
     def first_edit(self, other: Tree) -> list[int] | None:
         """Section, paragraph and passage (from 0) where two trees first differ; None if they are equal."""
@@ -119,69 +149,73 @@ class Tree:
         return [*way, next((i for i, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), min(len(a), len(b)))]
 
 
-def _order(row: tuple) -> tuple:
-    """Descending id with null last; of equal ids the lesser text first."""
-    doc_id, text = row
-    return (doc_id is None, -(doc_id or 0), text)
+_NAMES = [f.split()[0] for f in SCHEMA.split(", ")]
+_TYPES = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64(), pa.int64(), pa.int64(), pa.list_(pa.int32()))
+#: kind 0: a compared document; 1 and 2: the first and the last document of a range.
+_RANGED = SCHEMA + ", kind int, part int, body binary"
+
+
+def _compare(doc_id: int | None, text: bytes, tree: Tree, following: bytes, next_tree: Tree, memo: dict) -> tuple:
+    chars, coming = text.decode("utf-8", "replace"), following.decode("utf-8", "replace")
+    half = len(chars) // 2
+    edited = (chars[: len(chars) - half] + coming[:half]).encode()
+    changed = Tree(edited, memo)
+    n = len(tree.differing(changed))
+    return (doc_id, len(chars), hashlib.sha256(edited).hexdigest(), tree.fingerprint, changed.fingerprint, tree.likeness(changed, n), tree.likeness(next_tree), tree.size, n, tree.first_edit(changed))
+
+
+def _batch(rows: list[tuple], more: tuple = (), more_names: tuple = ()) -> pa.RecordBatch:
+    columns = list(zip(*rows, strict=True)) or [()] * (len(_NAMES) + len(more))
+    return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(columns, (*_TYPES, *more), strict=True)], names=[*_NAMES, *more_names])
 
 
-def _compared(table: pa.Table) -> pa.Table:
-    """One range of ids: its own rows and, as its last row, the document that follows them."""
-    rows = list(zip(table.column("doc_id").to_pylist(), table.column("body").to_pylist(), table.column("own").to_pylist(), strict=True))
-    own = sorted(((i, t) for i, t, mine in rows if mine), key=_order)
-    after = sorted(((i, t) for i, t, mine in rows if not mine), key=_order)
-    docs = own + after[:1]
-    out: list[list] = [[] for _ in range(9)]
+def _compared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A range in order: each document against the one that follows it; first and last are passed on."""
+    part = TaskContext.get().partitionId()
     memo: dict = {}
-    tree = Tree(docs[0][1], memo)
-    for (doc_id, text), (_, following) in zip(docs, docs[1:], strict=False):
-        chars, coming = text.decode("utf-8", "replace"), following.decode("utf-8", "replace")
-        half = len(chars) // 2
-        edited = (chars[: len(chars) - half] + coming[:half]).encode()
-        next_tree = Tree(following, memo)
-        changed = Tree(edited, memo)
-        values = (doc_id, len(chars), hashlib.sha256(edited).hexdigest(), tree.fingerprint, changed.fingerprint, tree.likeness(changed), tree.likeness(next_tree), tree.size, tree.first_edit(changed))
-        for column, value in zip(out, values, strict=True):
-            column.append(value)
-        tree = next_tree
-    types = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64(), pa.int64(), pa.list_(pa.int32()))
-    names = ["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next", "n_leaves", "first_edit"]
-    return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(out, types, strict=True)], names=names)
-
-
-def compare_neighbours(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", range_bytes: int = RANGE_BYTES) -> DataFrame:
+    before: tuple | None = None
+    none = (None,) * (len(_NAMES) - 1)
+
+    def emit(rows: list[tuple]) -> pa.RecordBatch:
+        return _batch(rows, (pa.int32(), pa.int32(), pa.binary()), ("kind", "part", "body"))
+
+    for batch in small_batches(batches, "body"):
+        rows = []
+        for doc_id, text in zip(batch.column("doc_id").to_pylist(), batch.column("body").to_pylist(), strict=True):
+            tree = Tree(text, memo)
+            rows.append((doc_id, *none, 1, part, text) if before is None else (*_compare(*before, text, tree, memo), 0, part, None))
+            before = (doc_id, text, tree)
+        yield emit(rows)
+    if before is not None:
+        yield emit([(before[0], *none, 2, part, before[1])])
+
+
+def _bridged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The last documents of ranges against the first ones of the next."""
+    for batch in small_batches(batches, "body"):
+        rows = []
+        for doc_id, text, following in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "body", "following")), strict=True):
+            memo: dict = {}
+            rows.append(_compare(doc_id, text, Tree(text, memo), following, Tree(following, memo), memo))
+        yield _batch(rows)
+
+
+def compare_neighbours(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", ranges: int | None = None) -> DataFrame:
     """Fingerprints of every text and of its edited form, with likenesses; a row per row of ``docs``.
 
-    Ids are cut into ranges of about ``range_bytes`` of text by quantiles of the ids alone. Each text is shuffled
-    once, to its range; the first document of a range is also sent to the range before it, whose last document
-    it follows. What the driver holds is one bound and one first id a range.
+    Texts are shuffled once, into ``ranges`` ranges of ids (the session's number unless given); equal ids, null ones too,
+    are cut by a hash of the text and the row's number, so no id makes a range of its own.
     """
-    spark = docs.sparkSession
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).cast("binary").alias("body"))
-    total = rows.agg(F.sum(F.octet_length("body")), F.count("doc_id")).first()
-    ranges = max(1, -(-(total[0] or 0) // range_bytes))
-    cuts = sorted({int(x) for x in rows.where("doc_id is not null").stat.approxQuantile("doc_id", [i / ranges for i in range(1, ranges)], 0.1 / ranges)}) if ranges > 1 and total[1] else []
-    bounds = F.array(*(F.lit(c).cast("long") for c in cuts)) if cuts and len(cuts) <= 64 else None
-    if bounds is not None:
-        place = F.size(F.filter(bounds, lambda c: c > F.col("doc_id")))
-    else:  # many bounds: a binary search beside the rows
-        shared = spark.sparkContext.broadcast(cuts)
-
-        @F.pandas_udf("int")
-        def place_of(ids):
-            return ids.map(lambda x: len(shared.value) - bisect_left(shared.value, int(x) + 1)).astype("int32")
-
-        place = place_of(F.coalesce("doc_id", F.lit(0))) if cuts else F.lit(0)
-    placed = rows.withColumn("part", F.when(F.col("doc_id").isNull(), F.lit(len(cuts) + 1)).otherwise(place).cast("int"))
-    heads = {r.part: r.head for r in placed.groupBy("part").agg(F.max("doc_id").alias("head")).collect()}
-    parts = sorted(heads)
-    if not parts:
-        return spark.createDataFrame([], SCHEMA)
-    follows = spark.createDataFrame([(parts[i], heads[parts[i]], parts[i - 1] if i else parts[-1]) for i in range(len(parts))], "head_part int, head long, before int")
-    own = placed.withColumn("own", F.lit(True))
-    # the documents with the first id of a range; of several rows with that id the range takes the first text
-    extra = placed.join(F.broadcast(follows), (F.col("part") == F.col("head_part")) & F.col("doc_id").eqNullSafe(F.col("head"))).select("doc_id", "body", F.col("before").alias("part"), F.lit(False).alias("own"))
-    return own.unionByName(extra).groupBy("part").applyInArrow(lambda t: _compared(t), SCHEMA)
+    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).cast("binary").alias("body"), F.monotonically_increasing_id().alias("row"))
+    order = [F.col("doc_id").desc_nulls_last(), F.xxhash64("body"), F.col("row")]
+    ranged = rows.repartitionByRange(*([ranges] if ranges else []), *order).sortWithinPartitions(*order).select("doc_id", "body")
+    found = materialize(ranged.mapInArrow(_compared, _RANGED), "compared")
+    heads, tails = found.where("kind = 1"), found.where("kind = 2")
+    parts = sorted(r.part for r in heads.select("part").collect())
+    follows = docs.sparkSession.createDataFrame(list(zip(parts, parts[1:] + parts[:1], strict=True)), "part int, after int")
+    first = heads.select(F.col("part").alias("after"), F.col("body").alias("following"))
+    edges = tails.select("doc_id", "body", "part").join(F.broadcast(follows), "part").join(first, "after").select("doc_id", "body", "following")
+    return found.where("kind = 0").select(*_NAMES).unionByName(edges.mapInArrow(_bridged, SCHEMA))
 
 
 def op3_merkle(spark, sf_dir: str) -> DataFrame:

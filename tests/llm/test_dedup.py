@@ -144,11 +144,11 @@ def test_components_of_a_chain(spark):
 
 
 # -- merkle ----------------------------------------------------------------------------------------
-@pytest.mark.parametrize("range_bytes", [200, 20_000, 8_000_000])
-def test_merkle_neighbours(spark, sf, range_bytes):
+@pytest.mark.parametrize("ranges", [1, 7, 300])
+def test_merkle_neighbours(spark, sf, ranges):
     docs = spark.read.parquet(f"{sf}/documents.parquet").limit(120)
     rows = sorted(((r.doc_id, r.text) for r in docs.collect()), reverse=True)
-    got = {r.doc_id: r for r in merkle.compare_neighbours(docs, range_bytes=range_bytes).collect()}
+    got = {r.doc_id: r for r in merkle.compare_neighbours(docs, ranges=ranges).collect()}
     assert len(got) == len(rows)
     for (i, text), (_, following) in zip(rows, rows[1:] + rows[:1], strict=True):
         half = len(text) // 2
@@ -160,6 +160,31 @@ def test_merkle_neighbours(spark, sf, range_bytes):
         assert (r.near_edited, r.near_next) == (a.likeness(b), a.likeness(c))
 
 
+def brute_leaves(text):
+    return Counter(p for line in text.split(b"\n") for p in merkle.passages(line))
+
+
+def test_the_walk_finds_all_common_leaves():
+    rnd = random.Random(8)
+    for _ in range(300):
+        a, b = ("".join(rnd.choice(["a ", "b ", "c. ", "\n", "\n\n"]) for _ in range(rnd.randint(0, 60))).encode() for _ in range(2))
+        x, y = merkle.Tree(a), merkle.Tree(b)
+        p, q = brute_leaves(a), brute_leaves(b)
+        both = sum((p & q).values())
+        assert x.size == sum(p.values()) and (x.root == y.root or len(x.differing(y)) == x.size - both)
+        most = max(x.size, y.size)
+        assert x.likeness(y) == y.likeness(x) == (1.0 if a == b or not most else both / most)
+    c, d = merkle.Tree(b"One two three.\nFour five six.\n\nSeven eight nine."), merkle.Tree(b"One two three.\nFour five ten.\n\nSeven eight nine.")
+    assert c.differing(d) == [(0, 1, 0)]
+
+
+def test_one_id_for_many_rows(frame):
+    rows = [(5, f"text {i}") for i in range(40)] + [(None, "none")] * 30
+    got = merkle.compare_neighbours(frame(rows), ranges=8).collect()
+    assert sorted(r.fingerprint for r in got) == sorted(merkle.Tree(t.encode()).fingerprint for _, t in rows)
+    assert sum(r.doc_id is None and r.near_next == 1.0 for r in got) == 29
+
+
 def test_merkle_roots_and_edits():
     text = b"One two. Three four five six seven.\nSecond line here.\n\nNew section starts. It ends."
     a, b = merkle.Tree(text), merkle.Tree(text.replace(b"ends", b"stops"))
