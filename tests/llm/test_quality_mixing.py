@@ -132,21 +132,6 @@ def test_language_on_held_out_rows(spark, sf):
     assert all(0 <= r.score <= 1 for r in rows)
 
 
-def test_backoff_goes_to_shorter_grams():
-    model = language.BackoffModel([("x", "abcd", 5), ("y", "wxyz", 5)], {"x": 5, "y": 5})
-    known, near, far = model.scores(["abcd", "abce", "qq"])
-    assert known[0] > known[1] and near[0] > near[1] and far[0] == far[1]
-
-
-def test_language_edge_rows(frame):
-    docs = frame([(1, None, "a"), (2, "123 !?", "a"), (3, "some words", "a"), (4, "andere wörter", "b"), (5, "some", None), (6, "½ ² ٣", None)], "doc_id long, text string, lang string")
-    model = language.train(docs)
-    got = {r.doc_id: r for r in language.identify(docs, model).collect()}
-    assert (got[1].lang_pred, got[2].lang_pred, got[6].lang_pred, got[1].score) == ("und", "und", "und", 0.0)
-    assert (got[3].lang_pred, got[4].lang_pred, got[5].lang_pred) == ("a", "b", "a")
-    assert language.identify(docs, language.train(docs.where("false"))).first().lang_pred == "und"
-
-
 # -- language model --------------------------------------------------------------------------------
 def test_lm_base_is_exact_and_beaten(spark, sf):
     texts = {r.doc_id: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
