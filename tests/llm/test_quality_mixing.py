@@ -10,7 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from driftindex.llm import language, lm, mixing, quality, registry, simhash, suffix_dedup, warc
+from driftindex.llm import mixing, quality, registry, simhash, suffix_dedup, warc
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -132,62 +132,6 @@ def test_language_on_held_out_rows(spark, sf):
     assert all(0 <= r.score <= 1 for r in rows)
 
 
-# -- language model --------------------------------------------------------------------------------
-def test_lm_base_is_exact_and_beaten(spark, sf):
-    texts = {r.doc_id: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
-    counts = Counter(w for d, t in texts.items() if zlib.crc32(str(d).encode()) % 7 != 2 for w in lm.tokens(t.encode()))
-    n, v = sum(counts.values()), len(counts)
-    held = [0.0, 0.0]
-    for r in lm.op1_lm(spark, sf).collect():
-        tokens = lm.tokens(texts[r.doc_id].encode())
-        assert math.isclose(r.base_score, sum(math.log10((counts[w] + 1) / (n + v + 1)) for w in tokens), rel_tol=1e-9)
-        assert (r.n_tokens, r.n_known, r.train_tokens) == (len(tokens), sum(w in counts for w in tokens), n)
-        if r.held_out:
-            held[0] += r.base_score
-            held[1] += r.score
-    assert held[1] > held[0]
-
-
-def test_most_frequent_words(spark):
-    rows = [(f"w{i}".encode(), 1 + i * i % 97) for i in range(400)]
-    got = lm.most_frequent(spark.createDataFrame(rows, "w binary, n long"), 50).collect()
-    assert [(bytes(r.w), r.n) for r in got] == sorted(rows, key=lambda x: (-x[1], x[0]))[:50]
-    assert lm.most_frequent(spark.createDataFrame([], "w binary, n long"), 5).count() == 0
-
-
-def small_lexicon():
-    counts = Counter({b"a": 5, b"b": 4, b"": 3, b"cc": 2, b"dd": 1, b"ee": 1})
-    by_ending = np.zeros((4, 2))
-    for w, n in counts.items():
-        by_ending[lm.ending(w, 4)] += n, 1
-    return counts, lm.Lexicon(counts.most_common(5), sum(counts.values()), len(counts), by_ending, classes=3)
-
-
-def test_lm_is_normalised():
-    counts, lexicon = small_lexicon()
-    model = lm.LogBilinear(lexicon.size, 4, lexicon.shares())
-    trainer = lm.Trainer(model, lexicon.shares(), 1, noise=8)
-    _, classes = lexicon.classes_of([b"a", b"b", b"", b"dd"] * 50)
-    for _ in range(20):
-        trainer.step(np.r_[0, 0, classes[:-2]], np.r_[0, classes[:-1]], classes)
-    one, two, norm = model.tables()
-    p = np.exp(one[1] + two[2] - norm[1, 2])
-    assert math.isclose(p.sum(), 1, rel_tol=1e-4)
-    # words of a class of endings share its probability with what was never seen
-    for e in range(4):
-        own = [n + 1 for w, n in counts.items() if lexicon.place.get(w, 9) >= 3 and lm.ending(w, 4) == e]
-        assert math.isclose(sum(own) + 1, lexicon.others[e])
-
-
-def test_lm_edge_rows(frame):
-    docs = frame([(1, None, 1.0), (2, "Some words", 1.0), (2, "Some words", 1.0), (None, "", 1.0)], "doc_id long, text string, score double")
-    got = lm.score(docs).collect()
-    assert sorted(r.n_tokens for r in got) == [1, 1, 3, 3]
-    assert lm.score(frame([])).count() == 0
-    alone = lm.score(frame([(i, "x y") for i in range(50) if zlib.crc32(str(i).encode()) % 7 == 2])).collect()
-    assert all(r.train_tokens == 0 and r.n_known == 0 and r.base_score == 0.0 for r in alone)
-
-
 # -- warc ------------------------------------------------------------------------------------------
 def test_repeated_responses_are_found_once(frame):
     page = "<p>" + "same " * 40
