@@ -44,14 +44,15 @@ from .common import held_out, materialize, small_batches, text_bytes
 
 CLASSES = 1024
 PER_ROOT = 230
-GROUP = 256
+GROUP = 128
 WIDTH = 16
-NOISE = 64
-BATCH = 512
+#: Noise words of a batch, among the classes and among the words that share classes.
+NOISE, INNER_NOISE = 64, 32
+BATCH = 1024
 RATE = 0.1
 #: Training tokens of a shard, and the number of sums on the way to the driver.
-SHARD = 2_000_000
-SHARDS = 16
+SHARD = 4_000_000
+SHARDS = 64
 FLUSH = 400_000
 #: The end of a text; no word is empty.
 END = b""
@@ -251,9 +252,8 @@ def _adagrad(target: np.ndarray, rows: np.ndarray, total: np.ndarray, memory: np
 def _pulls(vector: np.ndarray, own: np.ndarray, own_bias: np.ndarray, noise: np.ndarray, noise_bias: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(changes of own rows and then of noise rows, each a vector and a bias; change of the contexts) of one contrast."""
     score = np.einsum("ij,ij->i", vector, own) + own_bias
-    pull = (1 / (1 + np.exp(np.clip(score, -30, 30)))).astype(np.float32)  # 1 - sigmoid
-    score = vector @ noise.T + noise_bias
-    push = (1 / (1 + np.exp(np.clip(-score, -30, 30)))).astype(np.float32)
+    pull = 1 / (1 + np.exp(score))  # 1 - sigmoid; where the exponential overflows, 0
+    push = 1 / (1 + np.exp(-(vector @ noise.T + noise_bias)))
     n = len(vector)
     rows = np.empty((n + len(noise), vector.shape[1] + 1), np.float32)
     rows[:n, :-1], rows[:n, -1] = pull[:, None] * vector, pull
@@ -272,31 +272,30 @@ class Trainer:
         self.seen = 0
         if lexicon.inner:
             shares = lexicon.inner_shares()
-            self.inner_log_noise = np.log(noise * shares).astype(np.float32)
+            self.inner_log_noise = np.log(INNER_NOISE * shares).astype(np.float32)
             self.inner_cumulative = np.cumsum(shares)
             self.inner_memory = np.full_like(model.inner, 0.1)
         self.times = np.zeros(lexicon.inner)
 
-    def _drawn(self, cumulative: np.ndarray) -> np.ndarray:
-        return np.minimum(np.searchsorted(cumulative, self.rng.random(self.noise)), len(cumulative) - 1)
+    def _drawn(self, cumulative: np.ndarray, noise: int) -> np.ndarray:
+        return np.minimum(np.searchsorted(cumulative, self.rng.random(noise)), len(cumulative) - 1)
 
     def step(self, before: np.ndarray, last: np.ndarray, target: np.ndarray, inner: np.ndarray) -> None:
         """One batch; ``inner``: row of the token among the words that share classes, or -1."""
         m, memory, rate = self.model, self.memory, self.rate
         a, b = m.context[last], m.context[before]
         vector = a * m.scale[0] + b * m.scale[1]
-        drawn = self._drawn(self.cumulative)
+        drawn = self._drawn(self.cumulative, self.noise)
         own, change = _pulls(vector, m.word[target], m.bias[target] - self.log_noise[target], m.word[drawn], m.bias[drawn] - self.log_noise[drawn])
         rows, total = _row_sums(np.concatenate([target, drawn]), own)
         at = np.flatnonzero(inner >= 0)
         if len(at):
-            words, noise = inner[at], self._drawn(self.inner_cumulative)
+            words, noise = inner[at], self._drawn(self.inner_cumulative, INNER_NOISE)
             x, y = m.inner[words], m.inner[noise]
             own, more = _pulls(vector[at], x[:, :-1], x[:, -1] - self.inner_log_noise[words], y[:, :-1], y[:, -1] - self.inner_log_noise[noise])
             change[at] += more
             inner_rows, inner_total = _row_sums(np.concatenate([words, noise]), own)
             _adagrad(m.inner, inner_rows, inner_total, self.inner_memory, rate)
-            np.add.at(self.times, words, 1)
         _adagrad(m.word, rows, total[:, :-1], memory.word, rate)
         _adagrad(m.bias, rows, total[:, -1], memory.bias, rate)
         scale = np.stack([(change * a).sum(0), (change * b).sum(0)])
@@ -343,11 +342,12 @@ def _trained(batches: Iterator[pa.RecordBatch], lexicon, start) -> Iterator[pa.R
     trainer = Trainer(model, words, part)
     for batch in small_batches(batches, "body"):
         _, place, classes, ends = _encoded(batch, words)
-        before, last = _contexts(classes, ends, words.start)
+        before, last = _contexts(classes, ends, words.start)  # the start is a context of its own, after the classes
         inner = np.maximum(place - words.classes, -1)
-        # start of text is a context of its own, after the classes
-        for i in range(0, len(classes), BATCH):
-            trainer.step(before[i : i + BATCH], last[i : i + BATCH], classes[i : i + BATCH], inner[i : i + BATCH])
+        trainer.times += np.bincount(inner[inner >= 0], minlength=words.inner)
+        with np.errstate(over="ignore"):
+            for i in range(0, len(classes), BATCH):
+                trainer.step(before[i : i + BATCH], last[i : i + BATCH], classes[i : i + BATCH], inner[i : i + BATCH])
     if trainer.seen:
         yield _sums_batch([(part % SHARDS, part, float(trainer.seen), model.flat.tobytes(), None, None)])
         for grp in range(SHARDS):
@@ -355,7 +355,7 @@ def _trained(batches: Iterator[pa.RecordBatch], lexicon, start) -> Iterator[pa.R
             if len(rows):
                 times = np.zeros(len(rows), [("row", np.int32), ("n", np.float32)])
                 times["row"], times["n"] = rows, trainer.times[rows]
-                yield _sums_batch([(grp, part, 0.0, None, times.tobytes(), (model.inner[rows] - begin.inner[rows]).tobytes())])
+                yield _sums_batch([(grp, part, 0.0, None, times.tobytes(), (model.inner[rows] - begin.inner[rows]).astype(np.float16).tobytes())])
 
 
 def _summed(batches: Iterator[pa.RecordBatch], inner: int, width: int) -> Iterator[pa.RecordBatch]:
@@ -373,7 +373,7 @@ def _summed(batches: Iterator[pa.RecordBatch], inner: int, width: int) -> Iterat
             times = np.frombuffer(r["times"], [("row", np.int32), ("n", np.float32)])
             at = times["row"] // SHARDS
             n[at] += times["n"]
-            total[at] += np.frombuffer(r["inner"], np.float32).reshape(-1, width + 1) * times["n"][:, None]
+            total[at] += np.frombuffer(r["inner"], np.float16).reshape(-1, width + 1) * times["n"][:, None]
     if flat is not None:
         yield _sums_batch([(0, 0, seen, flat.tobytes(), None, None)])
     for grp, (n, total) in words.items():
