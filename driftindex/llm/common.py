@@ -6,6 +6,7 @@ import tempfile
 import uuid
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
@@ -87,6 +88,13 @@ def small_batches(batches: Iterator[pa.RecordBatch], column: str, limit: int = 2
             yield batch.slice(start)
 
 
+def word_lists(found: list[dict], kind: pa.DataType) -> pa.Array:
+    """Counts of words, a dict a row, as array<struct<w, n int>>."""
+    ends = np.cumsum([0, *map(len, found)]).astype(np.int32)
+    words = pa.array([w for f in found for w in f], kind)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.StructArray.from_arrays([words, pa.array([n for f in found for n in f.values()], pa.int32())], names=["w", "n"]))
+
+
 def held_out(doc_id: str, modulus: int, remainder: int) -> Column:
     """crc32 of the id's decimal text modulo ``modulus`` equals ``remainder``; a null id hashes as empty text."""
     return F.crc32(F.coalesce(F.col(doc_id).cast("string"), F.lit("")).cast("binary")) % modulus == remainder

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import held_out, materialize, small_batches, text_bytes
+from .common import held_out, materialize, small_batches, text_bytes, word_lists
 from .lm import most_frequent
 
 GRAMS = 4
@@ -121,7 +121,6 @@ def _met(batches: Iterator[pa.RecordBatch], shared, size: int) -> Iterator[pa.Re
     """What the words that travel add to each document, and its other words with their counts."""
     place, gains = shared.value
     rid = TaskContext.get().partitionId() << 40
-    rare_type = pa.list_(pa.struct([("w", pa.string()), ("n", pa.int32())]))
     for batch in small_batches(batches, "body"):
         numbers, letters, known, sums, rare = [], [], [], [], []
         for body in batch.column("body").to_pylist():
@@ -133,11 +132,11 @@ def _met(batches: Iterator[pa.RecordBatch], shared, size: int) -> Iterator[pa.Re
             letters.append(any(map(str.isalpha, words)) or any(map(str.isalpha, "".join(words))))
             known.append(len(words) - len(gone))
             sums.append(gains[at[at >= 0]].sum(0) if size else [])
-            rare.append([{"w": w, "n": n} for w, n in Counter([words[i] for i in gone]).items()])
+            rare.append(Counter([words[i] for i in gone]))
         rids = np.arange(rid, rid + len(numbers))
         rid += len(numbers)
         yield pa.RecordBatch.from_arrays(
-            [pa.array(rids), batch.column("doc_id"), batch.column("held_out"), pa.array(numbers, pa.int64()), pa.array(letters, pa.bool_()), pa.array(known, pa.int64()), pa.array(sums, pa.list_(pa.float64())), pa.array(rare, rare_type)],
+            [pa.array(rids), batch.column("doc_id"), batch.column("held_out"), pa.array(numbers, pa.int64()), pa.array(letters, pa.bool_()), pa.array(known, pa.int64()), pa.array(sums, pa.list_(pa.float64())), word_lists(rare, pa.string())],
             names=["rid", "doc_id", "held_out", "words", "letter", "known", "sums", "rare"],
         )
 

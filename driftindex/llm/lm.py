@@ -40,7 +40,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import held_out, materialize, small_batches, text_bytes
+from .common import held_out, materialize, small_batches, text_bytes, word_lists
 
 CLASSES = 1024
 PER_ROOT = 230
@@ -416,7 +416,6 @@ def _scored(batches: Iterator[pa.RecordBatch], lexicon, model) -> Iterator[pa.Re
     one, two, norm = net.tables()
     logs = np.log10(words.counts + 1.0)
     rid = TaskContext.get().partitionId() << 40
-    rare_type = pa.list_(pa.struct([("w", pa.binary()), ("n", pa.int32())]))
     for batch in small_batches(batches, "body"):
         docs, place, classes, ends = _encoded(batch, words)
         before, last = _contexts(classes, ends, words.start)
@@ -430,10 +429,10 @@ def _scored(batches: Iterator[pa.RecordBatch], lexicon, model) -> Iterator[pa.Re
         rare = []
         for d, b, e in zip(docs, begins.tolist(), ends.tolist(), strict=True):
             gone = np.flatnonzero(~known[b:e])
-            rare.append([{"w": w, "n": n} for w, n in Counter([d[i] for i in gone.tolist()]).items()])
+            rare.append(Counter([d[i] for i in gone.tolist()]))
         n = ends - begins
         yield pa.RecordBatch.from_arrays(
-            [pa.array(np.arange(rid, rid + len(n))), batch.column("doc_id"), batch.column("held_out"), pa.array(n), pa.array(sums[2]), pa.array(sums[0]), pa.array(sums[1]), pa.array(n - sums[2]), pa.array(rare, rare_type)],
+            [pa.array(np.arange(rid, rid + len(n))), batch.column("doc_id"), batch.column("held_out"), pa.array(n), pa.array(sums[2]), pa.array(sums[0]), pa.array(sums[1]), pa.array(n - sums[2]), word_lists(rare, pa.binary())],
             names=["rid", "doc_id", "held_out", "n_tokens", "n_known", "base", "score", "n_rare", "rare"],
         )
         rid += len(n)
