@@ -3,6 +3,10 @@
 A batch descends to the leaf of nearest centres, level by level. Leaves over capacity give their farthest share back to
 the root once a batch, then split; new leaves stay under the same parent, and parents over their fan-out split
 alike, up to a new root. The result depends on the batch as a set, not on the order of its rows.
+
+Entries are stored by bucket (a packed part, so neighbours lie together), and only the buckets of touched leaves are
+read and written; extents are derived anew for these leaves and for the nodes above. The objects that were there
+before are not read: known sums of untouched leaves stay, those of touched ones are forgotten until asked for.
 """
 
 from __future__ import annotations
@@ -17,10 +21,7 @@ from ...functions.vectors import matrix, vec_l2sq
 from ...storage import written
 from ..transforms import LinearMap, project
 from .build import build_index
-from .model import Index, fresh_ids, with_extents
-
-#: Node tables up to so many rows descend in memory; larger ones by a join a level.
-NODES_IN_MEMORY = 100_000
+from .model import ENTRIES, NODES_IN_MEMORY, Index, fresh_ids, leaf_stats, lifted
 
 
 def _descend(batches: Iterator[pa.RecordBatch], levels: list[dict[int, tuple[np.ndarray, np.ndarray]]], root: int) -> Iterator[pa.RecordBatch]:
@@ -42,14 +43,15 @@ def nearest_leaf(index: Index, rows: DataFrame, limit: int = NODES_IN_MEMORY) ->
     root = index.nodes.where(F.col("level") == index.height).first().node_id
     if index.nodes.count() <= limit:
         found = index.nodes.select("node_id", "parent_id", "level", "center").where("parent_id IS NOT NULL").orderBy("node_id").collect()
-        levels = []
+        levels = []  # at most ``limit`` centres, as a broadcast
         for level in range(index.height - 1, 0, -1):
             by: dict[int, list] = {}
             for r in found:
                 if r.level == level:
                     by.setdefault(r.parent_id, []).append(r)
             levels.append({p: (np.array([c.node_id for c in cs]), np.array([c.center for c in cs])) for p, cs in by.items()})
-        return rows.mapInArrow(lambda b: _descend(b, levels, root), "vec_id long, leaf_id long, z array<double>")
+        shared = index.spark.sparkContext.broadcast(levels)
+        return rows.mapInArrow(lambda b: _descend(b, shared.value, root), "vec_id long, leaf_id long, z array<double>")
     at = rows.withColumn("node", F.lit(root))
     for level in range(index.height - 1, 0, -1):
         nodes = index.nodes.where(F.col("level") == level).select("node_id", F.col("parent_id").alias("node"), "center")
@@ -105,18 +107,15 @@ def _split_rows(capacity: int, min_fill: float):
     return run
 
 
-_ROW = "vec_id long, leaf_id long, z array<double>"
-
-
 def _split_level(rows: DataFrame, parents: DataFrame, tree: DataFrame, base: int, capacity: int, min_fill: float, level: int) -> tuple[DataFrame, DataFrame]:
     """Splits the groups of ``rows`` (vec_id, leaf_id, z) that are listed in ``parents``: (rows, tree) with new nodes."""
-    cut = rows.join(parents, "leaf_id").select("vec_id", "leaf_id", "z").groupBy("leaf_id").applyInArrow(_split_rows(capacity, min_fill), _ROW + ", part long")
+    cut = rows.join(parents, "leaf_id").select("vec_id", "leaf_id", "z").groupBy("leaf_id").applyInArrow(_split_rows(capacity, min_fill), ENTRIES + ", part long")
     cut = written(cut, "split")
     new = fresh_ids(cut.where("part > 0").select("leaf_id", "part").distinct(), base)
     moved = cut.join(new, ["leaf_id", "part"], "left").select("vec_id", F.coalesce("new_id", "leaf_id").alias("leaf_id"), "z")
     kept = rows.join(parents, "leaf_id", "left_anti").select("vec_id", "leaf_id", "z")
-    up = tree.where(F.col("level") == level).select(F.col("node_id").alias("leaf_id"), "parent_id")
-    grown = new.join(up, "leaf_id").select(F.col("new_id").alias("node_id"), "parent_id", F.lit(level).alias("level"), F.col("new_id").alias("created"))
+    up = tree.where(F.col("level") == level).select(F.col("node_id").alias("leaf_id"), "parent_id", "bucket")
+    grown = new.join(up, "leaf_id").select(F.col("new_id").alias("node_id"), "parent_id", F.lit(level).alias("level"), F.col("new_id").alias("created"), "bucket")
     return written(kept.unionByName(moved), "rows"), written(tree.unionByName(grown), "tree")
 
 
@@ -124,82 +123,111 @@ def _highest(tree: DataFrame) -> int:
     return tree.agg(F.max("node_id")).first()[0]
 
 
-def repaired(index: Index, entries: DataFrame, tree: DataFrame, source: DataFrame, height: int, *, reinsert: bool = True) -> Index:
-    """An index whose pages and fan-outs fit again, with fresh extents."""
-    if reinsert and index.reinsert > 0:
-        over = written(_over(entries, index.capacity), "over")
-        if not over.isEmpty():
-            marked = written(entries.join(over, "leaf_id").select("vec_id", "leaf_id", "z").groupBy("leaf_id").applyInArrow(_farthest(index.reinsert, index.capacity), _ROW + ", out boolean"), "marked")
-            staying = entries.join(over, "leaf_id", "left_anti").select("vec_id", "leaf_id", "z").unionByName(marked.where("NOT out").select("vec_id", "leaf_id", "z"))
-            now = index.with_(nodes=with_extents(staying, tree, source, height), height=height)
-            entries = written(staying.unionByName(nearest_leaf(now, marked.where("out"))), "entries")
+def _stored(index: Index, touched: list[int], rows: DataFrame, tree: DataFrame) -> Index:
+    """The index with ``rows`` (vec_id, leaf_id, z) as all entries of the touched buckets; extents follow."""
+    places = tree.where("level = 1").select(F.col("node_id").alias("leaf_id"), "bucket")
+    store = index.store.replaced(touched, rows.join(places, "leaf_id"))
+    stats = leaf_stats(store.of(touched)).join(tree.where("level = 1"), "node_id")
+    others = index.nodes.where((F.col("level") == 1) & ~F.col("bucket").isin(touched))
+    nodes = lifted(written(others.unionByName(stats.select(*others.columns)), "leaves"), tree, 1, index.height)
+    sums = index.sums
+    if sums is not None:
+        sums = sums.join(others.select(F.col("node_id").alias("leaf_id")), "leaf_id", "left_semi")
+    return index.with_(store=store, nodes=nodes, sums=sums)
+
+
+def settled(index: Index, rows: DataFrame, *, touched: list[int] | None = None, kept: DataFrame | None = None, reinsert: bool = True) -> Index:
+    """The index with ``rows`` (vec_id, leaf_id, z) in the leaves they name, its pages and fan-outs fitting again.
+
+    ``kept``: what the ``touched`` buckets hold without them, if that has changed too.
+    """
+    rows = written(rows, "placed")
+    more = {r.bucket for r in rows.select("leaf_id").distinct().join(index.buckets(), "leaf_id").select("bucket").distinct().collect()}
+    touched, before = sorted(more | set(touched or ())), set(touched or ())
+    held = index.store.of(b for b in touched if kept is None or b not in before)
+    entries = held if kept is None else held.unionByName(kept.select("vec_id", "leaf_id", "z"))
+    entries = written(entries.unionByName(rows.select("vec_id", "leaf_id", "z")), "rows")
+    tree = index.tree()
     over = written(_over(entries, index.capacity), "over")
     if not over.isEmpty():
+        if reinsert and index.reinsert > 0:
+            far = entries.join(over, "leaf_id").select("vec_id", "leaf_id", "z").groupBy("leaf_id").applyInArrow(_farthest(index.reinsert, index.capacity), ENTRIES + ", out boolean")
+            marked = written(far, "marked")
+            staying = entries.join(over, "leaf_id", "left_anti").select("vec_id", "leaf_id", "z").unionByName(marked.where("NOT out").select("vec_id", "leaf_id", "z"))
+            now = _stored(index, touched, written(staying, "staying"), tree)
+            return settled(now, nearest_leaf(now, marked.where("out")), touched=touched, reinsert=False)
         entries, tree = _split_level(entries, over, tree, _highest(tree), index.capacity, index.min_fill, 1)
-    nodes = with_extents(entries, tree, source, height)
+    return _fitted(_stored(index, touched, entries, tree) if index.height > 1 or over.isEmpty() else _rooted(index, touched, entries, tree))
+
+
+def _rooted(index: Index, touched: list[int], entries: DataFrame, tree: DataFrame) -> Index:
+    """A lone leaf was split: its parts get a root."""
+    top = _highest(tree) + 1
+    tree = tree.withColumn("parent_id", F.lit(top)).unionByName(index.spark.createDataFrame([(top, None, 2, top, None)], _LINKS))
+    return _stored(index.with_(height=2), touched, entries, written(tree, "tree"))
+
+
+_LINKS = "node_id long, parent_id long, level int, created long, bucket int"
+
+
+def _fitted(index: Index) -> Index:
+    """Nodes over the fan-out are split, level by level, up to a new root; only the node table is read."""
     level = 2
-    while level <= height:
-        children = nodes.where(F.col("level") == level - 1).select(F.col("node_id").alias("vec_id"), F.col("parent_id").alias("leaf_id"), F.col("center").alias("z"))
+    while level <= index.height:
+        children = index.nodes.where(F.col("level") == level - 1).select(F.col("node_id").alias("vec_id"), F.col("parent_id").alias("leaf_id"), F.col("center").alias("z"))
         wide = written(_over(children, index.fanout), "over")
         if not wide.isEmpty():
+            tree = index.tree()
             rows, tree = _split_level(children, wide, tree, _highest(tree), index.fanout, index.min_fill, level)
-            parents = rows.select(F.col("vec_id").alias("node_id"), F.col("leaf_id").alias("up"))
-            tree = written(tree.join(parents, "node_id", "left").select("node_id", F.when(F.col("level") == level - 1, F.col("up")).otherwise(F.col("parent_id")).alias("parent_id"), "level", "created"), "tree")
+            parents = rows.select(F.col("vec_id").alias("node_id"), F.lit(level - 1).alias("level"), F.col("leaf_id").alias("up"))
+            tree = tree.join(parents, ["node_id", "level"], "left").select("node_id", F.coalesce("up", "parent_id").alias("parent_id"), "level", "created", "bucket")
+            height = index.height
             if level == height:  # the root was split
+                tree = written(tree, "tree")
                 top = _highest(tree) + 1
-                tree = written(tree.withColumn("parent_id", F.when(F.col("level") == height, F.lit(top)).otherwise(F.col("parent_id"))).unionByName(index.spark.createDataFrame([(top, None, height + 1, top)], "node_id long, parent_id long, level int, created long")), "tree")
+                tree = tree.withColumn("parent_id", F.when(F.col("level") == height, F.lit(top)).otherwise(F.col("parent_id"))).unionByName(index.spark.createDataFrame([(top, None, height + 1, top, None)], _LINKS))
                 height += 1
-            nodes = with_extents(entries, tree, source, height)
+            tree = written(tree, "tree")
+            leaves = index.nodes.where("level = 1").drop("parent_id").join(tree.where("level = 1").select("node_id", "parent_id"), "node_id")
+            index = index.with_(nodes=lifted(written(leaves.select(*index.nodes.columns), "leaves"), tree, 1, height), height=height)
         level += 1
-    if height == 1 and tree.count() > 1:  # the only leaf was split
-        top = _highest(tree) + 1
-        tree = written(tree.withColumn("parent_id", F.lit(top)).unionByName(index.spark.createDataFrame([(top, None, 2, top)], "node_id long, parent_id long, level int, created long")), "tree")
-        return repaired(index, entries, tree, source, 2, reinsert=False)
-    return index.with_(entries=entries, nodes=nodes, source=source, height=height)
+    return index
 
 
 def insert(index: Index, df: DataFrame) -> Index:
     """The index with the rows (vec_id, vec) added; ids must be new."""
-    rows = project(df.select("vec_id", "vec"), index.to).select("vec_id", "z")
-    entries = written(index.entries.select("vec_id", "leaf_id", "z").unionByName(nearest_leaf(index, rows)), "entries")
-    return repaired(index, entries, index.tree(), index.source.unionByName(df.select("vec_id", "vec")), index.height)
-
-
-def _pruned(tree: DataFrame, entries: DataFrame, height: int) -> DataFrame:
-    """The tree without nodes that have nothing below."""
-    alive = entries.select(F.col("leaf_id").alias("node_id")).distinct()
-    out = None
-    for level in range(1, height + 1):
-        rows = written(tree.where(F.col("level") == level).join(alive, "node_id", "left_semi"), "alive")
-        out = rows if out is None else out.unionByName(rows)
-        alive = rows.where("parent_id IS NOT NULL").select(F.col("parent_id").alias("node_id")).distinct()
-    return written(out, "tree")
+    batch = written(project(df.select("vec_id", "vec"), index.to), "batch")
+    if batch.isEmpty():
+        return index
+    return settled(index.with_batch(batch), nearest_leaf(index, batch))
 
 
 def delete(index: Index, ids: DataFrame) -> Index:
     """The index without the rows whose vec_id is in ``ids``; leaves under the minimum fill are dissolved and reinserted.
 
-    Inner nodes stay while anything is below them, with one child too, so that all leaves keep their depth.
+    One scan of the entries' ids finds the leaves. Inner nodes stay while anything is below them, with one child too,
+    so that all leaves keep their depth.
     """
-    gone = ids.select("vec_id").distinct()
-    entries = written(index.entries.join(gone, "vec_id", "left_anti").select("vec_id", "leaf_id", "z"), "entries")
-    source = written(index.source.join(gone, "vec_id", "left_anti").select("vec_id", "vec"), "source")
-    if entries.isEmpty():
-        raise ValueError("the index would be empty")
-    counts = entries.groupBy("leaf_id").agg(F.count(F.lit(1)).alias("n"))
-    low = written(counts.where(F.col("n") < index.min_fill * index.capacity).select("leaf_id"), "low")
-    if low.isEmpty() or low.count() == counts.count():
-        tree = _pruned(index.tree(), entries, index.height)
-        return index.with_(entries=entries, source=source, nodes=with_extents(entries, tree, source, index.height))
-    kept = written(entries.join(low, "leaf_id", "left_anti").select("vec_id", "leaf_id", "z"), "kept")
-    tree = _pruned(index.tree(), kept, index.height)
-    now = index.with_(nodes=with_extents(kept, tree, source, index.height))
-    back = nearest_leaf(now, entries.join(low, "leaf_id", "left_semi"))
-    return repaired(now, written(kept.unionByName(back), "entries"), tree, source, index.height)
+    gone = written(ids.select("vec_id").distinct(), "gone")
+    hit = written(index.entries.select("vec_id", "leaf_id").join(gone, "vec_id", "left_semi").select("leaf_id").distinct().join(index.buckets(), "leaf_id"), "hit")
+    touched = sorted(r.bucket for r in hit.select("bucket").distinct().collect())
+    if not touched:
+        return index
+    kept = written(index.store.of(touched).join(gone, "vec_id", "left_anti").select("vec_id", "leaf_id", "z"), "kept")
+    counts = kept.groupBy("leaf_id").agg(F.count(F.lit(1)).alias("n"))
+    low = written(counts.join(hit.select("leaf_id"), "leaf_id", "left_semi").where(F.col("n") < index.min_fill * index.capacity).select("leaf_id"), "low")
+    whole = kept.join(low, "leaf_id", "left_anti").select("vec_id", "leaf_id", "z")
+    index = index.with_batch(deletes=gone)
+    if whole.isEmpty() and len(touched) == len(index.store.paths):  # too few rows to dissolve a leaf
+        if kept.isEmpty():
+            raise ValueError("the index would be empty")
+        return _stored(index, touched, kept, index.tree())
+    now = _stored(index, touched, whole, index.tree())
+    return now if low.isEmpty() else settled(now, nearest_leaf(now, kept.join(low, "leaf_id", "left_semi")))
 
 
 def build_dynamic(df: DataFrame, first: DataFrame, to: LinearMap, capacity: int, fanout: int | None = None, batches: int = 2) -> Index:
-    """An index begun on ``first`` and grown by batches of the other rows of ``df``, in order of a hash-free id cut."""
+    """An index begun on ``first`` and grown by batches of the other rows of ``df``, in order of their ids."""
     index = build_index(first, to, capacity, fanout)
     rest = df.select("vec_id", "vec").join(first.select("vec_id"), "vec_id", "left_anti")
     cuts = rest.approxQuantile("vec_id", [i / batches for i in range(1, batches)], 0.001) if batches > 1 else []
@@ -207,5 +235,5 @@ def build_dynamic(df: DataFrame, first: DataFrame, to: LinearMap, capacity: int,
     for low, high in zip(bounds, bounds[1:], strict=False):
         part = rest if low is None else rest.where(F.col("vec_id") > low)
         part = part if high is None else part.where(F.col("vec_id") <= high)
-        index = insert(index, written(part, "batch"))
+        index = insert(index, part)
     return index

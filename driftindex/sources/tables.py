@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 from ..operators.basis import BASES, Basis
-from ..operators.index.model import Index
+from ..operators.index.model import Index, Store
 from ..operators.transforms import LinearMap
 
 META = "epoch int, k int, capacity int, fanout int, height int, min_fill double, reinsert double, map_name string, map array<array<double>>, mean array<double>"
@@ -42,12 +42,13 @@ def read_basis(spark: SparkSession, path: str, epoch: int) -> Basis:
 
 
 def publish_epoch(index: Index, path: str) -> None:
-    """Writes the epoch's tables; the row of ``meta`` goes last, so readers never see half an epoch.
+    """Writes the epoch's tables, entries by bucket; the row of ``meta`` goes last, so readers never see half an epoch.
 
     The first coordinates also stand as plain columns, so that Parquet's statistics can skip row groups.
     """
     first = [F.get("z", F.lit(i)).alias(f"z{i}") for i in range(min(4, index.to.k))]
-    index.entries.select("vec_id", "leaf_id", "z", *first).sortWithinPartitions("leaf_id").write.parquet(f"{path}/entries/epoch={index.epoch}")
+    rows = index.entries.join(index.buckets(), "leaf_id").select("vec_id", "leaf_id", "z", *first, "bucket")
+    rows.repartition("bucket").sortWithinPartitions("bucket", "leaf_id").write.partitionBy("bucket").parquet(f"{path}/entries/epoch={index.epoch}")
     index.nodes.write.parquet(f"{path}/nodes/epoch={index.epoch}")
     meta = [(index.epoch, index.to.k, index.capacity, index.fanout, index.height, index.min_fill, index.reinsert, index.to.name, index.to.matrix.tolist(), None if index.to.mean is None else index.to.mean.tolist())]
     index.spark.createDataFrame(meta, META).coalesce(1).write.mode("append").parquet(f"{path}/meta")
@@ -60,8 +61,9 @@ def load_epoch(spark: SparkSession, path: str, source: DataFrame, epoch: int | N
     meta = spark.read.schema(META).parquet(f"{path}/meta")
     row = (meta if epoch is None else meta.where(F.col("epoch") == epoch)).orderBy(F.desc("epoch")).first()
     to = LinearMap(np.array(row.map), row.map_name, None if row["mean"] is None else np.array(row["mean"]))
-    read = lambda table: spark.read.parquet(f"{path}/{table}/epoch={row.epoch}")
-    return Index(read("entries").select("vec_id", "leaf_id", "z"), read("nodes"), source.select("vec_id", "vec"), to, row.capacity, row.fanout, row.height, row.min_fill, row.reinsert, row.epoch)
+    store = Store.found(spark, f"{path}/entries/epoch={row.epoch}")
+    nodes = spark.read.parquet(f"{path}/nodes/epoch={row.epoch}")
+    return Index(store, nodes, source.select("vec_id", "vec"), to, row.capacity, row.fanout, row.height, row.min_fill, row.reinsert, row.epoch)
 
 
 class SyntheticSource(DataSource):

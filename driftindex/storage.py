@@ -34,3 +34,10 @@ def written(df: DataFrame, name: str = "table") -> DataFrame:
     path = new_path(df.sparkSession, name)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def children(spark: SparkSession, path: str, prefix: str) -> list[str]:
+    """Names of the folder's entries that begin so, in order."""
+    folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    found = folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).listStatus(folder)
+    return sorted(n for n in (f.getPath().getName() for f in found) if n.startswith(prefix))

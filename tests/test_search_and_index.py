@@ -113,6 +113,62 @@ def test_distributed_cuts(df):
     assert sound(cut) and shape_stats(cut).where("level = 1").first().nodes <= 40
 
 
+def test_cut_trees_place_rows_evenly():
+    rng = np.random.default_rng(2)
+    z, ids = rng.normal(size=(4000, 3)), np.arange(4000)
+    z[:1500] = 1.0  # equal rows are cut by their ids
+    part = build.placed_by(build.cut_tree(z, ids, 16), z, ids)
+    sizes = np.bincount(part, minlength=16)
+    assert len(sizes) == 16 and sizes.max() < 700
+    same = np.ones((1000, 2))
+    sizes = np.bincount(build.placed_by(build.cut_tree(same, np.arange(1000), 4), same, np.arange(1000)))
+    assert len(sizes) == 4 and sizes.max() < 350
+
+
+def test_more_parts_than_four_thousand(spark):
+    """Node numbers of different levels never meet, however many parts there are."""
+    rng = np.random.default_rng(4)
+    many = build.build_index(frame(spark, rng.normal(size=(6000, 2))), T.keep_dims([0, 1], 2), 8, local_rows=1)
+    assert many.nodes.where("level = 1").count() > 4096 and sound(many)
+
+
+def test_a_batch_reads_the_buckets_it_touches(spark):
+    """The entries that an insert reads do not grow with the set."""
+    rng = np.random.default_rng(5)
+    read = []
+    for n in (400, 1600):
+        x = rng.normal(size=(n, 2)) * 10
+        index = build.build_index(frame(spark, x), T.keep_dims([0, 1], 2), 8, local_rows=50, bucket_rows=50)
+        assert len(index.store.paths) >= n // 60
+        seen = []
+        of = index.store.of
+        index.store.of = lambda buckets, of=of, seen=seen: seen.append(list(buckets)) or of(seen[-1])
+        batch = spark.createDataFrame([(10_000 + i, [float(v) for v in x[7] + 0.01 * i]) for i in range(3)], "vec_id long, vec array<double>")
+        grown = change.insert(index, batch)
+        read.append(sum(of(b).count() for b in seen))
+        index.store.of = of
+        assert sound(grown) and grown.entries.count() == n + 3 and grown.source.count() == n + 3
+        fresh = sum(p not in sum(index.store.paths.values(), ()) for p in sum(grown.store.paths.values(), ()))
+        assert fresh <= 3
+    assert max(read) <= 150
+
+
+def test_batches_and_their_sums(spark, df):
+    """Sums kept over inserts and deletes equal a scan; ids that left may come back."""
+    index = build.build_index(df.where("vec_id < 100"), T.keep_dims([0, 1, 2], 6), 8, 5, local_rows=30, bucket_rows=30)
+    index.leaf_sums()
+    index = change.insert(index, df.where("vec_id >= 100 AND vec_id < 130"))
+    index = change.delete(index, df.where("vec_id % 7 = 0"))
+    index = change.insert(index, df.where("vec_id = 7 OR vec_id = 14"))
+    for level in (1, 2):
+        kept = {r.node_id: (r.cnt, r.vec) for r in index.centroids(level).collect()}
+        for r in index.centroids_by_scan(level).collect():
+            assert kept[r.node_id][0] == r.cnt and np.allclose(kept[r.node_id][1], r.vec)
+    left = {i for i in range(130) if i % 7} | {7, 14}
+    assert {r.vec_id for r in index.source.collect()} == {r.vec_id for r in index.entries.collect()} == left
+    assert sound(index)
+
+
 def test_equal_rows_and_one_row(spark):
     same = build.build_index(frame(spark, [[1.0, 2.0]] * 30), T.keep_dims([0, 1], 2), 4, local_rows=10)
     assert sound(same)
