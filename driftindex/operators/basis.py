@@ -7,13 +7,17 @@ All of them need right singular vectors only, so they eigen-decompose a d x d Gr
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, field, replace
 
 import numpy as np
+import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
+from ..functions.vectors import matrix, vectors
 from ..sources.datasets import initial_slice
-from .gram import GramState
+from .gram import SHARDS, GramState
 
 BASES = "epoch int, axis int, eigenvalue double, axis_vec array<double>, n_points long, rank int, source string"
 
@@ -136,17 +140,43 @@ def basis_update(state: GramState, inserts: DataFrame | None = None, deletes: Da
     return Basis.from_state(state, "updated", center), state
 
 
+_FOLDED = "part long, cnt long, d int, rows array<double>"
+
+
+def _folded(batches: Iterator[pa.RecordBatch], r: int) -> Iterator[pa.RecordBatch]:
+    """One row a task: its vectors (or the rows of other tasks) folded into at most r rows, block by block."""
+    kept, cnt = None, 0
+    for b in batches:
+        if not b.num_rows:
+            continue
+        if "vec" in b.schema.names:
+            blocks, cnt = [matrix(b.column("vec"), b.num_rows)], cnt + b.num_rows
+        else:
+            wide = kept.shape[1] if kept is not None else None
+            flat = [x.values.to_numpy() for x in b.column("rows")]
+            blocks, cnt = [x.reshape(-1, wide or b.column("d")[i].as_py()) for i, x in enumerate(flat)], cnt + sum(b.column("cnt").to_pylist())
+        for block in blocks:
+            for at in range(0, len(block), r):
+                both = block[at : at + r] if kept is None else np.vstack([kept, block[at : at + r]])
+                _, sigma, turn = np.linalg.svd(both, full_matrices=False)
+                kept = (sigma[:, None] * turn)[:r]
+    if kept is not None:
+        yield pa.RecordBatch.from_arrays([pa.array([TaskContext.get().partitionId()], pa.int64()), pa.array([cnt], pa.int64()), pa.array([kept.shape[1]], pa.int32()), vectors(kept.reshape(1, -1))], names=["part", "cnt", "d", "rows"])
+
+
 def basis_update_lowrank(basis: Basis, batch: DataFrame, r: int) -> Basis:
-    """Approximate: the batch is folded into r kept axes through its triangular factor and a small SVD.
+    """Approximate: the batch is folded into r kept axes, O(batch d r), by small decompositions in a tree.
 
-    The factor R of the batch has R'R = B'B, so the batch enters as at most d rows. Deletes are not supported.
+    A task folds blocks of its rows into r rows with nearly the same second moments, the tasks' rows are folded alike,
+    and what is left enters the basis through the residual of its axes. No d x d matrix of the batch is formed. Deletes
+    are not supported.
     """
-    new = GramState.from_df(batch)
-    if not len(new.total):
+    parts = batch.select("vec").mapInArrow(lambda b: _folded(b, r), _FOLDED)
+    sums = parts.repartition(SHARDS, F.pmod("part", F.lit(SHARDS))).sortWithinPartitions("part").mapInArrow(lambda b: _folded(b, r), _FOLDED).collect()
+    if not sums:
         return basis
-    values, axes = np.linalg.eigh(new.gram)
-    keep = values > 1e-12 * max(values.max(), 1e-300)
-    rows = (axes[:, keep] * np.sqrt(values[keep])).T  # stands for the batch
+    rows = np.vstack([np.array(x.rows).reshape(-1, basis.d) for x in sums])
+    count = sum(x.cnt for x in sums)
     v, s = basis.truncate(r), np.sqrt(basis.eigenvalues[:r])
     inside = rows @ v
     q, tri = np.linalg.qr((rows - inside @ v.T).T)
@@ -155,4 +185,4 @@ def basis_update_lowrank(basis: Basis, batch: DataFrame, r: int) -> Basis:
     found = np.hstack([v, q]) @ turn.T[:, :r]
     rest = np.linalg.svd(found, full_matrices=True)[0][:, r:]
     values = np.concatenate([sigma[:r] ** 2, np.zeros(basis.d - r)])
-    return Basis(fixed_signs(np.hstack([found, rest])), values, basis.n_points + new.cnt, int((values > 0).sum()), "lowrank", epoch=basis.epoch)
+    return Basis(fixed_signs(np.hstack([found, rest])), values, basis.n_points + count, int((values > 0).sum()), "lowrank", epoch=basis.epoch)

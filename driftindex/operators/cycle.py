@@ -65,8 +65,11 @@ def recompute(index: Index, method: str, k: int, *, fallback: bool = True, probe
     return basis_full(index.source).require(k)
 
 
-def maintain(state: State, inserts: DataFrame | None, deletes: DataFrame | None, policy: Policy, *, k: int, m: int = 21, method: str = "aggregate", scheme: str = "hybrid", probes: int = 50, ledger: CostLedger | None = None) -> tuple[State, bool]:
-    """One round: the feed enters the index and the Gram state, the policy looks, and perhaps a new epoch follows."""
+def maintain(state: State, inserts: DataFrame | None, deletes: DataFrame | None, policy: Policy, *, k: int, m: int = 21, method: str = "aggregate", scheme: str = "hybrid", probes: int = 50, check: bool = False, ledger: CostLedger | None = None) -> tuple[State, bool]:
+    """One round: the feed enters the index and the Gram state, the policy looks, and perhaps a new epoch follows.
+
+    With ``check`` an aggregate basis is held against probe queries too, and gives way when it loses precision.
+    """
     ledger = ledger or CostLedger()
     index, gram, updates = state.index, state.gram, state.updates
     if inserts is not None:
@@ -92,7 +95,8 @@ def maintain(state: State, inserts: DataFrame | None, deletes: DataFrame | None,
     basis = state.basis
     if fired:
         with ledger.span("basis"):
-            basis = recompute(index, method, k)
+            asked = written(sample_queries(index.source, probes), "probes") if check else None
+            basis = recompute(index, method, k, probes=asked, m=m)
         with ledger.span("incorporate"):
             index = INCORPORATE[scheme](index, of_basis(basis, k))
         policy.reset(look(index, basis))

@@ -109,6 +109,11 @@ class Index:
             out = replace(out, gone=(*out.gone, path))
         return out
 
+    def stored(self) -> set[str]:
+        """The folders that hold this index's own tables."""
+        frames = {getattr(f, "stored_at", None) for f in (self.nodes, self.base, self.sums)} - {None}
+        return frames | {p.rsplit("/bucket=", 1)[0].removesuffix("/kind=0") for ps in self.store.paths.values() for p in ps} | {*self.added, *self.gone}
+
     def tree(self) -> DataFrame:
         return self.nodes.select("node_id", "parent_id", "level", "created", "bucket")
 

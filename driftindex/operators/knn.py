@@ -21,9 +21,10 @@ from .transforms import LinearMap, project
 QUERY_CELLS = 8_000_000
 NEIGHBOURS = "query_id long, vec_id long, dist double"
 METRICS = ("l2", "l2sq", "l1", "cosine")
+#: Beside them ``quadratic``: sqrt((a - b) form (a - b)) with a d x d matrix ``form``.
 
 
-def distances(queries: np.ndarray, rows: np.ndarray, metric: str = "l2") -> np.ndarray:
+def distances(queries: np.ndarray, rows: np.ndarray, metric: str = "l2", form: np.ndarray | None = None) -> np.ndarray:
     """q x n distances. Squares are summed by differences, so that equal rows are at distance 0."""
     if metric == "cosine":
         lengths = np.linalg.norm(queries, axis=1)[:, None] * np.linalg.norm(rows, axis=1)[None, :]
@@ -32,11 +33,13 @@ def distances(queries: np.ndarray, rows: np.ndarray, metric: str = "l2") -> np.n
     out = np.empty((len(queries), len(rows)))
     for i, q in enumerate(queries):
         gap = rows - q
-        out[i] = np.abs(gap).sum(1) if metric == "l1" else np.einsum("ij,ij->i", gap, gap)
-    return np.sqrt(out) if metric == "l2" else out
+        out[i] = np.abs(gap).sum(1) if metric == "l1" else np.einsum("ij,ij->i", gap if form is None else gap @ form, gap)
+    return np.sqrt(out) if metric in ("l2", "quadratic") else out
 
 
-def native_distance(a, b, metric: str = "l2"):
+def native_distance(a, b, metric: str = "l2", form: np.ndarray | None = None):
+    if metric == "quadratic":
+        return V.vec_quadratic(a, b, form)
     return {"l2": V.vec_l2, "l2sq": V.vec_l2sq, "l1": V.vec_l1, "cosine": V.vec_cosine}[metric](a, b)
 
 
@@ -57,7 +60,7 @@ def top_m(found: DataFrame, m: int) -> DataFrame:
     return found.withColumn("rank", rank).where(F.col("rank") <= m).select("query_id", "rank", "vec_id", "dist")
 
 
-def _scan(batches: Iterator[pa.RecordBatch], ids: np.ndarray, queries: np.ndarray, m: int | None, eps: float | None, exclude_self: bool, metric: str) -> Iterator[pa.RecordBatch]:
+def _scan(batches: Iterator[pa.RecordBatch], ids: np.ndarray, queries: np.ndarray, m: int | None, eps: float | None, exclude_self: bool, metric: str, form: np.ndarray | None) -> Iterator[pa.RecordBatch]:
     best_d = [np.zeros(0)] * len(ids)
     best_v = [np.zeros(0, np.int64)] * len(ids)
 
@@ -69,7 +72,7 @@ def _scan(batches: Iterator[pa.RecordBatch], ids: np.ndarray, queries: np.ndarra
         vec_ids = batch.column("vec_id").to_numpy()
         for at in range(0, batch.num_rows, 2048):
             block, names = rows[at : at + 2048], vec_ids[at : at + 2048]
-            dist = distances(queries, block, metric)
+            dist = distances(queries, block, metric, form)
             if exclude_self:
                 dist[names[None, :] == ids[:, None]] = np.inf
             if eps is not None:
@@ -94,25 +97,29 @@ def _scan(batches: Iterator[pa.RecordBatch], ids: np.ndarray, queries: np.ndarra
                 yield emit(np.full(here.sum(), q), best_v[i][here], best_d[i][here])
 
 
-def _search(df: DataFrame, queries: DataFrame, m: int | None, eps: float | None, exclude_self: bool, metric: str, impl: str) -> DataFrame:
-    if metric not in METRICS:
-        raise ValueError(f"metric is one of {METRICS}")
+def _search(df: DataFrame, queries: DataFrame, m: int | None, eps: float | None, exclude_self: bool, metric: str, impl: str, form: np.ndarray | None) -> DataFrame:
+    if metric not in (*METRICS, "quadratic") or (metric == "quadratic") != (form is not None):
+        raise ValueError(f"metric is one of {METRICS}, or quadratic with its form")
+    ids, block = collected(queries)
     if impl == "native":
-        found = F.broadcast(queries.select("query_id", "qvec")).crossJoin(df.select("vec_id", "vec")).select("query_id", "vec_id", native_distance("qvec", "vec", metric).alias("dist"))
+        table = df.sparkSession.createDataFrame(list(zip(ids.tolist(), block.tolist(), strict=True)), "query_id long, qvec array<double>")  # its size is checked
+        found = df.select("vec_id", "vec").join(F.broadcast(table), F.lit(True)).select("query_id", "vec_id", native_distance("qvec", "vec", metric, form).alias("dist"))
         found = found.where("query_id <> vec_id") if exclude_self else found
         return found.where(F.col("dist") <= eps) if eps is not None else found
-    ids, block = collected(queries)
-    return df.select("vec_id", "vec").mapInArrow(lambda b: _scan(b, ids, block, m, eps, exclude_self, metric), NEIGHBOURS)
+    return df.select("vec_id", "vec").mapInArrow(lambda b: _scan(b, ids, block, m, eps, exclude_self, metric, form), NEIGHBOURS)
+
 
+def knn_exact(df: DataFrame, queries: DataFrame, m: int, *, exclude_self: bool = False, metric: str = "l2", impl: str = "arrow", form: np.ndarray | None = None) -> DataFrame:
+    """The m nearest rows of each query in all dimensions: one scan. Filter ``df`` first for a filtered search.
 
-def knn_exact(df: DataFrame, queries: DataFrame, m: int, *, exclude_self: bool = False, metric: str = "l2", impl: str = "arrow") -> DataFrame:
-    """The m nearest rows of each query in all dimensions: one scan. Filter ``df`` first for a filtered search."""
-    return top_m(_search(df, queries, m, None, exclude_self, metric, impl), m)
+    ``native`` stays in the JVM: every pair is a row until each task's best m (WindowGroupLimit) are chosen.
+    """
+    return top_m(_search(df, queries, m, None, exclude_self, metric, impl, form), m)
 
 
-def range_exact(df: DataFrame, queries: DataFrame, eps: float, *, exclude_self: bool = False, metric: str = "l2", impl: str = "arrow") -> DataFrame:
+def range_exact(df: DataFrame, queries: DataFrame, eps: float, *, exclude_self: bool = False, metric: str = "l2", impl: str = "arrow", form: np.ndarray | None = None) -> DataFrame:
     """(query_id, vec_id, dist) of all rows within ``eps``."""
-    return _search(df, queries, None, eps, exclude_self, metric, impl)
+    return _search(df, queries, None, eps, exclude_self, metric, impl, form)
 
 
 def reduced(df: DataFrame, to: LinearMap) -> DataFrame:

@@ -22,6 +22,7 @@ def shared_dir(spark: SparkSession) -> str:
 def new_path(spark: SparkSession, name: str) -> str:
     """A fresh path there, removed when the application ends."""
     path = f"{shared_dir(spark)}/driftindex-{uuid.uuid4().hex}/{name}"
+    made(spark).append(path)
     folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path.rsplit("/", 1)[0])
     store = folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
     store.mkdirs(folder)
@@ -29,11 +30,33 @@ def new_path(spark: SparkSession, name: str) -> str:
     return path
 
 
+def made(spark: SparkSession) -> list[str]:
+    """The paths given out so far and not released."""
+    if not hasattr(spark.sparkContext, "_driftindex_made"):
+        spark.sparkContext._driftindex_made = []
+    return spark.sparkContext._driftindex_made
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(folder, True)
+
+
+def release(spark: SparkSession, keep: set[str], since: int = 0) -> None:
+    """Deletes the tables made after the first ``since`` ones, but for those that ``keep`` names: for long-running feeds."""
+    paths = made(spark)
+    for path in [p for p in paths[since:] if p not in keep]:
+        remove(spark, path.rsplit("/", 1)[0])
+        paths.remove(path)
+
+
 def written(df: DataFrame, name: str = "table") -> DataFrame:
     """``df`` written as Parquet and read back: cuts the lineage where several branches or rounds read it."""
     path = new_path(df.sparkSession, name)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
 
 
 def children(spark: SparkSession, path: str, prefix: str) -> list[str]:

@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, functions as F
 from pyspark.sql.functions import udtf
+from pyspark.sql.types import ArrayType, DoubleType
 
 from .functions.vectors import register
 from .operators import accuracy
@@ -12,7 +14,7 @@ from .operators.basis import basis_aggregate, basis_full, basis_stale
 from .operators.index.build import build_index
 from .operators.index.model import Index
 from .operators.knn import knn_exact, knn_reduced
-from .operators.transforms import fourier, of_basis
+from .operators.transforms import LinearMap, fourier, of_basis
 from .sources import datasets
 from .storage import written
 
@@ -62,6 +64,23 @@ class Knn:
             yield vec_id, dist
 
 
+def project_udf(to: LinearMap):
+    """``to`` as a column function of a vector column."""
+
+    @F.pandas_udf("array<double>")
+    def reduced(column: pd.Series) -> pd.Series:
+        return pd.Series(list(to.apply(np.stack(column.to_numpy())))) if len(column) else column
+
+    return reduced
+
+
+@F.pandas_udf(ArrayType(DoubleType()))
+def gram_agg(column: pd.Series) -> np.ndarray:
+    """Aggregate of a vector column: the upper triangle of its Gram matrix, row by row; for groups that fit a task."""
+    x = np.stack(column.to_numpy())
+    return (x.T @ x)[np.triu_indices(x.shape[1])]
+
+
 def create_views(spark: SparkSession, index: Index, neighbours: DataFrame | None = None) -> None:
     """vectors, entries, nodes, neighbours as views, and the vec_* functions and table functions for spark.sql."""
     index.source.createOrReplaceTempView("vectors")

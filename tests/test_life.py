@@ -184,6 +184,45 @@ def test_stream_maintenance(spark):
     assert [r[1:] for r in rounds] == [(120, True)] and state.index.epoch == 1
 
 
+def test_a_feed_goes_on_after_the_driver_is_lost(spark, tmp_path):
+    """The second driver holds nothing of the first but the durable folders, and applies no batch twice."""
+    df = written(D.vec_drift(spark, SMALL), "drift")
+    path, epochs, checkpoint = new_path(spark, "feed"), str(tmp_path / "epochs"), str(tmp_path / "checkpoint")
+    begin = lambda: cycle.begin(df.where("vec_id < 60"), 4, 8)
+    schema = "vec_id long, vec array<double>, op string"
+    step = lambda low, high: df.where((F.col("vec_id") >= low) & (F.col("vec_id") < high)).withColumn("op", F.lit("insert")).coalesce(1).write.mode("append").parquet(path)
+    step(60, 100)
+    _, first = feed.maintain_stream(feed.read_feed(spark, path, schema), begin(), EveryCheckpoint(), k=4, checkpoint=checkpoint, epochs=epochs)
+    step(100, 130)
+    state, rounds = feed.maintain_stream(feed.read_feed(spark, path, schema), begin(), EveryCheckpoint(), k=4, checkpoint=checkpoint, epochs=epochs)
+    assert first == rounds[:1] and [r[1:] for r in rounds] == [(100, True), (130, True)]
+    assert state.index.entries.count() == state.index.source.count() == state.gram.cnt == 130 and state.index.epoch == 2
+    assert audit(state.index).where("violations > 0").isEmpty()
+    # a batch that was saved but not yet counted as done comes again: nothing is applied
+    again = feed.load_state(spark, epochs, EveryCheckpoint())
+    assert again[1] == rounds and again[0].gram.cnt == 130
+
+
+def test_late_rows_are_counted(spark):
+    path = new_path(spark, "late")
+    rows = lambda ids, ts: spark.createDataFrame([(i, "u") for i in ids], "event_id long, event_type string").select("event_id", F.lit(ts).cast("timestamp").alias("ts"), F.lit(1).cast("long").alias("user_id"), "event_type", F.lit(1.0).alias("value"), F.lit("{}").alias("props")).coalesce(1)
+    rows(range(5), "2024-01-02 12:00:00").write.mode("append").parquet(path)
+    report: dict = {}
+    state = new_path(spark, "late-state")
+    feed.run_to_end(feed.windowed_counts(feed.read_feed(spark, path, feed.EVENTS)), "late", "update", checkpoint=state, report=report)
+    assert report["late"] == 0
+    rows(range(5, 8), "2024-01-01 12:00:00").write.mode("append").parquet(path)
+    feed.run_to_end(feed.windowed_counts(feed.read_feed(spark, path, feed.EVENTS)), "late", "update", checkpoint=state, report=report)
+    assert report["late"] > 0
+
+
+def test_column_functions(spark):
+    df = spark.createDataFrame([(1, [1.0, 2.0]), (2, [3.0, 4.0])], "vec_id long, vec array<double>")
+    z = df.orderBy("vec_id").select(surface.project_udf(keep_dims([1], 2))("vec").alias("z")).collect()
+    assert [r.z for r in z] == [[2.0], [4.0]]
+    assert df.agg(surface.gram_agg("vec").alias("g")).first().g == [10.0, 14.0, 20.0]
+
+
 # -- tables and surfaces ---------------------------------------------------------------------------
 @pytest.mark.parametrize("kind", ["parquet", "orc", "json", "csv"])
 def test_vector_files(spark, tmp_path, kind):

@@ -83,6 +83,28 @@ def test_metrics_agree(df):
         K.knn_exact(df, q, 4, metric="angle")
 
 
+def test_quadratic_metric(df, rows):
+    form = np.diag([2.0, 1, 1, 0.5, 1, 1]) + 0.1
+    q = queries_of(df, 5)
+    a, b = (K.knn_exact(df, q, 4, metric="quadratic", form=form, impl=impl).orderBy("query_id", "rank").collect() for impl in ("arrow", "native"))
+    assert np.allclose([r.dist for r in a], [r.dist for r in b])
+    for r in a:
+        gap = rows[r.query_id] - rows[r.vec_id]
+        assert r.dist == pytest.approx((gap @ form @ gap) ** 0.5)
+    with pytest.raises(ValueError):
+        K.knn_exact(df, q, 4, metric="quadratic")
+
+
+def test_too_many_queries_raise(df, monkeypatch):
+    monkeypatch.setattr(K, "QUERY_CELLS", 30)
+    with pytest.raises(ValueError, match="too many"):
+        K.knn_exact(df, queries_of(df, 6), 3)
+    assert K.knn_exact(df, queries_of(df, 5), 3).count() == 15
+    line = df.select("vec_id", F.slice("vec", 1, 1).alias("vec"))
+    with pytest.raises(ValueError, match="too many"):
+        K.knn_exact(line, queries_of(line, 31), 1)
+
+
 def test_quadratic_form(spark):
     pair = spark.createDataFrame([([1.0, 2.0], [0.0, 0.0])], "a array<double>, b array<double>")
     assert pair.select(V.vec_quadratic("a", "b", np.array([[2.0, 0.5], [0.5, 1.0]]))).first()[0] == pytest.approx(8**0.5)
