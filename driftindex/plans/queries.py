@@ -57,6 +57,8 @@ DRIFT = f"{RAW}, n AS (SELECT count(*) // 8 AS eighth FROM embeddings), drift AS
 CHARS = """cc AS (SELECT doc_id AS vec_id, unicode(c) % 48 AS pos, count(*)::DOUBLE AS n FROM (SELECT doc_id, unnest(string_split(lower(text), '')) AS c FROM documents) WHERE c <> '' GROUP BY ALL),
 chars AS (SELECT t.vec_id, t.p AS pos, coalesce(cc.n, 0) / t.total AS v FROM (SELECT vec_id, total, unnest(range(0, 48)) AS p FROM (SELECT vec_id, sum(n) AS total FROM cc GROUP BY vec_id)) t LEFT JOIN cc ON cc.vec_id = t.vec_id AND cc.pos = t.p)"""
 LINES = "lines AS (SELECT ((l_orderkey * 8 + l_linenumber) * 100000 + l_partkey) * 10000 + l_suppkey AS vec_id, [l_quantity / 50, l_extendedprice / 104997.88, l_discount / 0.1, l_tax / 0.08] AS x FROM lineitem)"
+#: Query vectors of a search: so many rows of the set, all where it has fewer.
+QUERIES_ASKED = 2000
 ASKED = "asked AS (SELECT vec_id AS query_id FROM embeddings ORDER BY md5('q' || vec_id), vec_id LIMIT {n})"
 
 
@@ -69,7 +71,7 @@ def _nearest_sql(n: int, m: int, distance: str = LIST_L2, where: str = "") -> st
     return f"WITH {ASKED.format(n=n)}, {PAIRS.format(distance=distance)} {NUMBERS.format(m=m, where=where)}"
 
 
-def _raw_trial(spark: SparkSession, sf_dir: str, n: int) -> tuple[DataFrame, DataFrame]:
+def _raw_trial(spark: SparkSession, sf_dir: str, n: int = QUERIES_ASKED) -> tuple[DataFrame, DataFrame]:
     df = D.vec_raw(spark, sf_dir)
     return df, D.sample_queries(df, n)
 
@@ -300,54 +302,54 @@ def transform_precision(spark, sf_dir):
     """Every transform at the same number of coordinates."""
     from .workloads import Trial
 
-    trial = Trial(D.doc_char48(spark, sf_dir), 60)
+    trial = Trial(D.doc_char48(spark, sf_dir))
     maps = [of_basis(basis_full(trial.df), 12), of_basis(basis_full(trial.df, center=True), 12), most_varying_dims(trial.df, 12), *(f(trial.df, 12, p) for f in (fourier, cosine, haar) for p in ("variance", "energy", "first")), wavelet(trial.df, FOUR_TAPS, 12), random_axes(48, 12)]
     return spark.createDataFrame([(to.name, i, trial.precision(to)) for i, to in enumerate(maps)], "name string, place int, precision double")
 
 
 # -- search ----------------------------------------------------------------------------------------
-@query(_nearest_sql(200, 21))
+@query(_nearest_sql(QUERIES_ASKED, 21))
 def knn_exact_l2(spark, sf_dir):
-    df, queries = _raw_trial(spark, sf_dir, 200)
+    df, queries = _raw_trial(spark, sf_dir)
     return _rounded(knn_exact(df, queries, 21))
 
 
-@query(_nearest_sql(20, 5))
+@query(_nearest_sql(QUERIES_ASKED, 5))
 def knn_exact_native(spark, sf_dir):
-    df, queries = _raw_trial(spark, sf_dir, 20)
+    df, queries = _raw_trial(spark, sf_dir)
     return _rounded(knn_exact(df, queries, 5, impl="native"))
 
 
-@query(_nearest_sql(100, 21, where="WHERE query_id <> vec_id"))
+@query(_nearest_sql(QUERIES_ASKED, 21, where="WHERE query_id <> vec_id"))
 def knn_exact_excluding_self(spark, sf_dir):
-    df, queries = _raw_trial(spark, sf_dir, 100)
+    df, queries = _raw_trial(spark, sf_dir)
     return _rounded(knn_exact(df, queries, 21, exclude_self=True))
 
 
-@query(_nearest_sql(50, 10, "list_sum(list_transform(list_zip(q.e, r.e), lambda p: abs(p[1] - p[2])))"))
+@query(_nearest_sql(QUERIES_ASKED, 10, "list_sum(list_transform(list_zip(q.e, r.e), lambda p: abs(p[1] - p[2])))"))
 def knn_exact_l1(spark, sf_dir):
-    df, queries = _raw_trial(spark, sf_dir, 50)
+    df, queries = _raw_trial(spark, sf_dir)
     return _rounded(knn_exact(df, queries, 10, metric="l1"))
 
 
-@query(_nearest_sql(50, 10, "1 - list_cosine_similarity(q.e, r.e)", "WHERE query_id <> vec_id"))
+@query(_nearest_sql(QUERIES_ASKED, 10, "1 - list_cosine_similarity(q.e, r.e)", "WHERE query_id <> vec_id"))
 def knn_exact_cosine(spark, sf_dir):
-    df, queries = _raw_trial(spark, sf_dir, 50)
+    df, queries = _raw_trial(spark, sf_dir)
     return _rounded(knn_exact(df, queries, 10, metric="cosine", exclude_self=True))
 
 
-@query(_nearest_sql(40, 21))
+@query(_nearest_sql(QUERIES_ASKED, 21))
 def knn_full_rank_index(spark, sf_dir):
     """With all axes kept an index answers exactly, whatever the rotation."""
-    df, queries = _raw_trial(spark, sf_dir, 40)
+    df, queries = _raw_trial(spark, sf_dir)
     df = written(df, "vectors")
     return _rounded(knn_index(build_index(df, of_basis(basis_full(df), 64), 16), queries, 21))
 
 
-@query(_nearest_sql(40, 21))
+@query(_nearest_sql(QUERIES_ASKED, 21))
 def knn_refine_exact(spark, sf_dir):
     """Few axes, exact answers: the reduced distance bounds the full one."""
-    df, queries = _raw_trial(spark, sf_dir, 40)
+    df, queries = _raw_trial(spark, sf_dir)
     df = written(df, "vectors")
     return _rounded(knn_refine(build_index(df, of_basis(basis_full(df), 8), 16), queries, 21))
 
@@ -355,42 +357,49 @@ def knn_refine_exact(spark, sf_dir):
 _FOUR = "sqrt(list_sum(list_transform([1, 2, 3, 4], lambda i: (q.e[i] - r.e[i]) * (q.e[i] - r.e[i]))))"
 
 
-@query(_nearest_sql(60, 21, _FOUR))
+@query(_nearest_sql(QUERIES_ASKED, 21, _FOUR))
 def knn_raw_axes_index(spark, sf_dir):
     """An index on four given coordinates."""
-    df, queries = _raw_trial(spark, sf_dir, 60)
+    df, queries = _raw_trial(spark, sf_dir)
     return _rounded(knn_index(build_index(df, keep_dims([0, 1, 2, 3], 64), 8), queries, 21))
 
 
-@query(_nearest_sql(500, 5, _FOUR, "WHERE query_id <> vec_id"))
+@query(_nearest_sql(1_000_000_000, 5, _FOUR, "WHERE query_id <> vec_id"))
 def knn_self_join(spark, sf_dir):
-    """The five nearest others of 500 objects in four coordinates, through the index."""
-    df, queries = _raw_trial(spark, sf_dir, 500)
-    df = written(df.join(queries.select(F.col("query_id").alias("vec_id")), "vec_id", "left_semi"), "vectors") if df.count() <= 500 else df
-    index = build_index(df, keep_dims([0, 1, 2, 3], 64), 8)
-    found = knn_self(index, 5)
-    return _rounded(found.join(queries.select("query_id"), "query_id", "left_semi"))
+    """The five nearest others of every object in four coordinates, through the index."""
+    df = written(D.vec_raw(spark, sf_dir), "vectors")
+    return _rounded(knn_self(build_index(df, keep_dims([0, 1, 2, 3], 64), 8), 5))
 
 
-@query(f"WITH {ASKED.format(n=100)}, {PAIRS.format(distance=LIST_L2)} SELECT query_id, vec_id, round(dist, 6) AS dist FROM pairs WHERE dist <= 1.2")
+_FORM = "(2.0 + 0.5 * (i % 2))"
+
+
+@query(_nearest_sql(QUERIES_ASKED, 10, f"sqrt(list_sum(list_transform(range(1, 65), lambda i: {_FORM} * (q.e[i] - r.e[i]) * (q.e[i] - r.e[i]))))"))
+def knn_exact_quadratic(spark, sf_dir):
+    """A quadratic form as the distance: here one that weighs the coordinates."""
+    df, queries = _raw_trial(spark, sf_dir)
+    return _rounded(knn_exact(df, queries, 10, metric="quadratic", form=np.diag([2.0 + 0.5 * (i % 2) for i in range(1, 65)])))
+
+
+@query(f"WITH {ASKED.format(n=QUERIES_ASKED)}, {PAIRS.format(distance=LIST_L2)} SELECT query_id, vec_id, round(dist, 6) AS dist FROM pairs WHERE dist <= 1.2")
 def range_exact_rows(spark, sf_dir):
-    df, queries = _raw_trial(spark, sf_dir, 100)
+    df, queries = _raw_trial(spark, sf_dir)
     return range_exact(df, queries, 1.2).select("query_id", "vec_id", F.round("dist", 6).alias("dist"))
 
 
-@query(f"WITH {ASKED.format(n=40)}, {PAIRS.format(distance=_FOUR)} SELECT query_id, vec_id, round(dist, 6) AS dist FROM pairs WHERE dist <= 0.12")
+@query(f"WITH {ASKED.format(n=QUERIES_ASKED)}, {PAIRS.format(distance=_FOUR)} SELECT query_id, vec_id, round(dist, 6) AS dist FROM pairs WHERE dist <= 0.12")
 def range_index_raw_axes(spark, sf_dir):
-    df, queries = _raw_trial(spark, sf_dir, 40)
+    df, queries = _raw_trial(spark, sf_dir)
     return range_index(build_index(df, keep_dims([0, 1, 2, 3], 64), 8), queries, 0.12).select("query_id", "vec_id", F.round("dist", 6).alias("dist"))
 
 
 @query(
-    f"""WITH {ASKED.format(n=100)}, pairs AS (SELECT q.vec_id AS query_id, r.vec_id, list_distance(q.embedding::DOUBLE[], r.embedding::DOUBLE[]) AS dist FROM embeddings q JOIN asked ON query_id = q.vec_id, embeddings r, labels l, documents d
+    f"""WITH {ASKED.format(n=QUERIES_ASKED)}, pairs AS (SELECT q.vec_id AS query_id, r.vec_id, list_distance(q.embedding::DOUBLE[], r.embedding::DOUBLE[]) AS dist FROM embeddings q JOIN asked ON query_id = q.vec_id, embeddings r, labels l, documents d
 WHERE r.vec_id = d.doc_id AND d.doc_id = l.doc_id AND l.quality = 1 AND d.lang = 'en') {NUMBERS.format(m=5, where='')}"""
 )
 def filtered_knn_quality(spark, sf_dir):
     """Neighbours among the objects whose document is English and rated good: the filter comes first."""
-    df, queries = _raw_trial(spark, sf_dir, 100)
+    df, queries = _raw_trial(spark, sf_dir)
     good = D.read(spark, sf_dir, "documents").where("lang = 'en'").join(D.read(spark, sf_dir, "labels").where("quality = 1"), "doc_id").select(F.col("doc_id").alias("vec_id"))
     return _rounded(knn_exact(df.join(good, "vec_id", "left_semi"), queries, 5))
 
@@ -404,19 +413,19 @@ def _both_sql(n: int, m: int, reduced: str, where: str = "") -> str:
 _TWELVE = "sqrt(list_sum(list_transform(range(1, 13), lambda i: (q.e[i] - r.e[i]) * (q.e[i] - r.e[i]))))"
 
 
-def _twelve(spark, sf_dir, n=100, m=21):
+def _twelve(spark, sf_dir, n=QUERIES_ASKED, m=21):
     df, queries = _raw_trial(spark, sf_dir, n)
     return knn_exact(df, queries, m), knn_reduced(df, queries, keep_dims(list(range(12)), 64), m)
 
 
-@query(_both_sql(100, 21, _TWELVE) + " SELECT query_id, round(count(whole.vec_id) / count(*), 6) AS precision FROM less LEFT JOIN whole USING (query_id, vec_id) GROUP BY query_id")
+@query(_both_sql(QUERIES_ASKED, 21, _TWELVE) + " SELECT query_id, round(count(whole.vec_id) / count(*), 6) AS precision FROM less LEFT JOIN whole USING (query_id, vec_id) GROUP BY query_id")
 def precision_raw_axes(spark, sf_dir):
     exact, less = _twelve(spark, sf_dir)
     return accuracy.precision_per_query(exact, less).select("query_id", F.round("precision", 6).alias("precision"))
 
 
 @query(
-    _both_sql(100, 21, _TWELVE)
+    _both_sql(QUERIES_ASKED, 21, _TWELVE)
     + """ SELECT m::INT AS m, round((SELECT count(*) FROM less JOIN whole USING (query_id, vec_id) WHERE less.r <= m AND whole.r <= m) / (SELECT count(*) FROM less WHERE r <= m), 6) AS precision FROM (SELECT unnest([1, 6, 11, 16, 21]) AS m)"""
 )
 def precision_by_m_raw_axes(spark, sf_dir):
@@ -425,23 +434,23 @@ def precision_by_m_raw_axes(spark, sf_dir):
 
 
 @query(
-    f"""WITH {ASKED.format(n=100)}, {PAIRS.format(distance=f"{LIST_L2} AS whole_d, {_TWELVE}").replace(" AS dist", " AS less_d")}
+    f"""WITH {ASKED.format(n=QUERIES_ASKED)}, {PAIRS.format(distance=f"{LIST_L2} AS whole_d, {_TWELVE}").replace(" AS dist", " AS less_d")}
 SELECT query_id, round(count(*) FILTER (WHERE less_d <= 1.2 AND whole_d <= 1.2) / count(*) FILTER (WHERE whole_d <= 1.2), 6) AS recall FROM pairs GROUP BY query_id"""
 )
 def recall_range(spark, sf_dir):
     """Reduced distances never exceed full ones, so a range search in fewer axes finds everything."""
-    df, queries = _raw_trial(spark, sf_dir, 100)
+    df, queries = _raw_trial(spark, sf_dir)
     exact, less = range_exact(df, queries, 1.2), range_reduced(df, queries, keep_dims(list(range(12)), 64), 1.2)
     return accuracy.recall_per_query(exact, less).select("query_id", F.round("recall", 6).alias("recall"))
 
 
-@query(_both_sql(100, 21, _TWELVE) + " SELECT query_id, vec_id FROM whole EXCEPT SELECT query_id, vec_id FROM less")
+@query(_both_sql(QUERIES_ASKED, 21, _TWELVE) + " SELECT query_id, vec_id FROM whole EXCEPT SELECT query_id, vec_id FROM less")
 def missed_neighbours(spark, sf_dir):
     exact, less = _twelve(spark, sf_dir)
     return exact.select("query_id", "vec_id").exceptAll(less.select("query_id", "vec_id"))
 
 
-@query(_both_sql(100, 21, _TWELVE) + " SELECT query_id, vec_id FROM whole INTERSECT SELECT query_id, vec_id FROM less")
+@query(_both_sql(QUERIES_ASKED, 21, _TWELVE) + " SELECT query_id, vec_id FROM whole INTERSECT SELECT query_id, vec_id FROM less")
 def neighbour_overlap(spark, sf_dir):
     exact, less = _twelve(spark, sf_dir)
     return exact.select("query_id", "vec_id").intersect(less.select("query_id", "vec_id"))
@@ -508,7 +517,7 @@ def _incorporated(spark, sf_dir, k: int = 4):
     index = build_index(df, of_basis(basis_stale(df), k), 8, 8)
     to = of_basis(basis_full(df), k)
     schemes = {"rebuild": index_rebuild(index, to), "rebuild median": index_rebuild(index, to, "median"), "refit": index_refit(index, to), "hybrid": index_hybrid(index, to), "hybrid 1": index_hybrid(index, to, 1), "hybrid root": index_hybrid(index, to, index.height)}
-    return df, D.sample_queries(df, 40), to, schemes
+    return df, D.sample_queries(df, 200), to, schemes
 
 
 @query("SELECT unnest(['rebuild', 'rebuild median', 'refit', 'hybrid', 'hybrid 1', 'hybrid root']) AS scheme, 0::BIGINT AS mismatches, 0::BIGINT AS violations")
@@ -606,10 +615,10 @@ def report_pivot(spark, sf_dir):
     return D.read(spark, sf_dir, "documents").groupBy("source").pivot("lang", ["de", "en", "es", "fr"]).agg(F.count(F.lit(1))).na.fill(0)
 
 
-@query(_nearest_sql(10, 3))
+@query(_nearest_sql(QUERIES_ASKED, 3))
 def knn_lateral(spark, sf_dir):
-    """The nearest rows of each of ten queries by a lateral join: for small sides, in SQL."""
-    df, queries = _raw_trial(spark, sf_dir, 10)
+    """The nearest rows of each query by a lateral join: for small sides, in SQL."""
+    df, queries = _raw_trial(spark, sf_dir)
     df.createOrReplaceTempView("lateral_vectors")
     queries.createOrReplaceTempView("lateral_queries")
     V.register(spark)
@@ -656,13 +665,13 @@ def gram_merge_equals_whole(spark, sf_dir):
     return spark.createDataFrame([(bad,)], "mismatches long")
 
 
-@query("SELECT 0::BIGINT AS mismatches, (SELECT least(count(*), 20) * 10 FROM embeddings)::BIGINT AS n")
+@query("SELECT 0::BIGINT AS mismatches, (SELECT least(count(*), 2000) * 10 FROM embeddings)::BIGINT AS n")
 def published_epoch_answers(spark, sf_dir):
     """An epoch written, read back, and asked the same."""
     from ..sources.tables import load_epoch, publish_epoch
     from ..storage import new_path
 
-    df, queries = _raw_trial(spark, sf_dir, 20)
+    df, queries = _raw_trial(spark, sf_dir)
     df = written(df, "vectors")
     index = build_index(df, keep_dims([0, 1, 2], 64), 16)
     path = new_path(spark, "epochs")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 
 import numpy as np
@@ -13,12 +14,14 @@ from ..operators.cost import CostLedger, expected_points, radius_growth
 from ..operators.gram import GramState
 from ..operators.index.audit import shape_stats
 from ..operators.index.build import build_index, page_capacity
-from ..operators.index.change import build_dynamic
+from ..operators.index.change import build_dynamic, insert
+from ..operators.index.model import Index
 from ..operators.index.incorporate import index_hybrid, index_rebuild, index_refit
 from ..operators.index.search import disk_reads, knn_index, node_reads
 from ..operators.knn import knn_exact, knn_reduced, range_exact, range_reduced
 from ..operators.monitor import EveryCheckpoint, GrowthFactor, Never, PrecisionDrop, VarianceShareDrop
 from ..operators.transforms import LinearMap, fourier, keep_dims, most_varying_dims, of_basis
+from ..functions.vectors import matrix
 from ..sources import datasets as D
 from ..storage import written
 
@@ -28,9 +31,9 @@ PRECISION = "dataset string, method string, k int, m int, points long, precision
 
 
 class Trial:
-    """One vector set with queries and their exact answers, written once."""
+    """One vector set with queries and their exact answers, written once. Queries: 2,000, or all rows of a smaller set."""
 
-    def __init__(self, df: DataFrame, queries: int = 100, m: int = M):
+    def __init__(self, df: DataFrame, queries: int = 2000, m: int = M):
         self.df, self.m = written(df, "vectors"), m
         self.queries = written(D.sample_queries(self.df, queries), "queries")
         self.exact = written(knn_exact(self.df, self.queries, m), "exact")
@@ -45,6 +48,44 @@ class Trial:
         return {r.m: round(r.precision, 6) for r in accuracy.precision_by_m(self.exact, self.found(to), ms or CURVE).collect()}
 
 
+#: Sets of the published sizes and dimensions: rows, dimensions.
+PUBLISHED = {"texture": (26_000, 48), "colour": (18_000, 256), "large colour": (144_000, 256)}
+
+
+def share_of(spark: SparkSession, sf_dir: str) -> float:
+    """The part of the published sizes that a workload runs at: all at 600,000 line items (0.1) and beyond, an eighth at least."""
+    return min(1.0, max(1 / 8, D.read(spark, sf_dir, "lineitem").count() / 600_000))
+
+
+class Published(Trial):
+    """A generated set of a published size, its bases, and the index as the experiments have it before a recomputation."""
+
+    def __init__(self, spark: SparkSession, sf_dir: str, name: str, first: float = 1 / 8):
+        rows, d = PUBLISHED[name]
+        self.name, self.n = name, int(rows * share_of(spark, sf_dir))
+        self.first = int(self.n * first)
+        super().__init__(D.clustered(spark, self.n, d, first=self.first), max(200, self.n // 13 if name == "texture" else self.n // 9) if self.n < rows else 2000)
+        self.full, self.stale = basis_full(self.df), basis_stale(self.df, rows=self.first)
+        self.indexes: dict[int, Index] = {}
+
+    def index(self, k: int) -> Index:
+        """Begun on the first rows by their basis, grown by inserting the others, with pages of 8 KB."""
+        if k not in self.indexes:
+            to = of_basis(self.stale, k)
+            begun = build_index(self.df.where(F.col("vec_id") < self.first), to, page_capacity(k))
+            self.indexes[k] = insert(begun, self.df.where(F.col("vec_id") >= self.first))
+        return self.indexes[k]
+
+
+def published(spark: SparkSession, sf_dir: str, name: str, first: float = 1 / 8) -> Published:
+    """Made once a session: several workloads look at the same set and indexes."""
+    held = spark.sparkContext.__dict__.setdefault("_driftindex_published", {})
+    key = (sf_dir, name, first)
+    if key not in held:
+        held[key] = Published(spark, sf_dir, name, first)
+    return held[key]
+
+
 def _frame(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame(rows, PRECISION)
 
@@ -70,7 +111,7 @@ def w1_svd_vs_fourier(spark: SparkSession, sf_dir: str) -> DataFrame:
 GROWTH = "dataset string, rows long, stale double, recomputed double, fired boolean"
 
 
-def growth(spark: SparkSession, name: str, df: DataFrame, k: int, sizes: list[int], policy, queries: int = 100) -> DataFrame:
+def growth(spark: SparkSession, name: str, df: DataFrame, k: int, sizes: list[int], policy, queries: int = 2000) -> DataFrame:
     """Precision of the first basis and of the policy's while rows enter by id; states are added, not rescanned."""
     df = written(df.withColumn("place", F.col("vec_id")), "vectors")
     first = GramState.from_df(df.where(F.col("place") < sizes[0]))
@@ -95,144 +136,194 @@ def growth(spark: SparkSession, name: str, df: DataFrame, k: int, sizes: list[in
     return spark.createDataFrame(out, GROWTH)
 
 
-def _checkpoints(n: int, first: int = 16) -> list[int]:
-    return [max(n * i // first, 1) for i in (1, 2, 4, 8, 16)]
+def _checkpoints(n: int, first: int = 64) -> list[int]:
+    return [max(n * i // first, 1) for i in (1, 2, 4, 8, 16, 32, 64) if i <= first]
 
 
 def w2_growth_stale_vs_fresh(spark: SparkSession, sf_dir: str) -> DataFrame:
-    drift = D.vec_drift(spark, sf_dir)
-    control = D.doc_char48(spark, sf_dir)
-    return growth(spark, "vec_drift", drift, 12, _checkpoints(drift.count()), EveryCheckpoint()).unionByName(growth(spark, "doc_char48", control, 12, _checkpoints(control.count()), EveryCheckpoint()))
+    """Precision while a set grows 64-fold: the first basis against one recomputed at every checkpoint. The last is a control without drift."""
+    trial = published(spark, sf_dir, "texture", 1 / 64)
+    out = growth(spark, "texture", trial.df, 12, _checkpoints(trial.n), EveryCheckpoint())
+    for name, df, k, first in (("vec_drift", D.vec_drift(spark, sf_dir), 12, 16), ("doc_char48", D.doc_char48(spark, sf_dir), 12, 16)):
+        out = out.unionByName(growth(spark, name, df, k, [max(df.count() * i // first, 1) for i in (1, 2, 4, 8, 16)], EveryCheckpoint()))
+    return out
 
 
 def w3_growth_two_recomputes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    df = D.vec_drift(spark, sf_dir)
-    n = df.count()
-    return growth(spark, "vec_drift", df, 8, [n // 32, n // 16, n // 8, n // 4, n // 2, n], GrowthFactor((8, 32)))
+    """Recomputed twice, when the set has grown 8-fold and 64-fold."""
+    trial = published(spark, sf_dir, "texture", 1 / 64)
+    return growth(spark, "texture", trial.df, 12, _checkpoints(trial.n), GrowthFactor((8, 64)))
+
+
+POINTS = "dataset string, k int, capacity int, model_points long, points long, full_points long, access_full_s double, access_aggregate_s double, svd_full_s double, svd_aggregate_s double, svd_ratio double"
+
 
+def _svd_seconds(x: np.ndarray, runs: int = 3) -> float:
+    """Least of a few decompositions of the points themselves, on one core or more, without data access."""
+    best = float("inf")
+    for _ in range(runs):
+        began = time.perf_counter()
+        np.linalg.svd(x, full_matrices=False)
+        best = min(best, time.perf_counter() - began)
+    return best
 
-POINTS = "dataset string, k int, capacity int, model_points long, points long, full_points long, basis_full_s double, basis_aggregate_s double"
 
+def _block(df: DataFrame) -> tuple[np.ndarray, float]:
+    """The vectors as one block, and the seconds it took to get them: for the published sizes only."""
+    began = time.perf_counter()
+    rows = df.select("vec").toArrow()
+    return matrix(rows.column("vec"), rows.num_rows), time.perf_counter() - began
 
-def _points(spark: SparkSession, name: str, df: DataFrame, ks: tuple[int, ...], paper_rows: int) -> DataFrame:
-    trial, rows = Trial(df, 1), []
+
+def _points(spark: SparkSession, sf_dir: str, name: str, ks: tuple[int, ...]) -> DataFrame:
+    """Points used, and the seconds of access and decomposition apart, for all rows and for the leaves' centroids."""
+    trial, rows = published(spark, sf_dir, name), []
+    x, access = _block(trial.df)
+    full = _svd_seconds(x)
     for k in ks:
-        capacity = max(8, page_capacity(k) // 8)
-        index, _ = stale_index(trial, k, capacity)
-        ledger = CostLedger()
-        with ledger.span("full"):
-            full = basis_full(trial.df)
-        with ledger.span("aggregate"):
-            aggregate = basis_aggregate(index)
-        rows.append((name, k, capacity, expected_points(paper_rows, k), aggregate.n_points, full.n_points, ledger.seconds["full"], ledger.seconds["aggregate"]))
+        c, fetch = _block(trial.index(k).centroids(1))
+        seconds = _svd_seconds(c)
+        rows.append((name, k, page_capacity(k), expected_points(trial.n, k), len(c), len(x), access, fetch, full, seconds, full / seconds))
     return spark.createDataFrame(rows, POINTS)
 
 
+TEXTURE_K, COLOUR_K = (8, 12, 16, 20), (16, 32, 48, 64)
+
+
 def w4_points_by_k(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _points(spark, "doc_char48", D.doc_char48(spark, sf_dir), (8, 12, 16, 20), 26_000)
+    return _points(spark, sf_dir, "texture", TEXTURE_K)
 
 
 def w5_points_by_k(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _points(spark, "doc_hist256", D.doc_hist256(spark, sf_dir), (16, 32), 18_000)
+    return _points(spark, sf_dir, "colour", COLOUR_K)
 
 
-def _methods(trial: Trial, k: int, capacity: int) -> list[tuple[str, LinearMap, int]]:
-    index, stale = stale_index(trial, k, capacity)
-    found = [basis_full(trial.df), basis_aggregate(index), stale]
-    return [*((b.source, of_basis(b, k), b.n_points) for b in found), ("fourier variance", fourier(trial.df, k), 0)]
+def _methods(trial: Published, k: int) -> list[tuple[str, LinearMap, int]]:
+    found = [trial.full, basis_aggregate(trial.index(k)), trial.stale]
+    return [*((b.source, of_basis(b, k), b.n_points) for b in found if b.rank >= k), ("fourier variance", fourier(trial.df, k), 0)]
 
 
-def _by_m(spark: SparkSession, name: str, df: DataFrame, k: int, capacity: int) -> DataFrame:
-    trial = Trial(df)
-    return _frame(spark, [(name, method, k, m, points, p) for method, to, points in _methods(trial, k, capacity) for m, p in trial.curve(to).items()])
+def _by_m(spark: SparkSession, sf_dir: str, name: str, k: int) -> DataFrame:
+    trial = published(spark, sf_dir, name)
+    return _frame(spark, [(name, method, k, m, points, p) for method, to, points in _methods(trial, k) for m, p in trial.curve(to).items()])
 
 
-def _by_k(spark: SparkSession, name: str, df: DataFrame, ks: tuple[int, ...], capacity: int) -> DataFrame:
-    trial = Trial(df)
-    return _frame(spark, [(name, method, k, M, points, trial.precision(to)) for k in ks for method, to, points in _methods(trial, k, capacity)])
+def _by_k(spark: SparkSession, sf_dir: str, name: str, ks: tuple[int, ...]) -> DataFrame:
+    trial = published(spark, sf_dir, name)
+    return _frame(spark, [(name, method, k, M, points, trial.precision(to)) for k in ks for method, to, points in _methods(trial, k)])
 
 
 def w4_precision_by_m(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _by_m(spark, "doc_char48", D.doc_char48(spark, sf_dir), 12, 8)
+    return _by_m(spark, sf_dir, "texture", 12)
 
 
 def w4_precision_by_k(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _by_k(spark, "doc_char48", D.doc_char48(spark, sf_dir), (8, 12, 20), 8)
+    return _by_k(spark, sf_dir, "texture", TEXTURE_K)
 
 
 def w5_precision_by_m(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _by_m(spark, "doc_hist256", D.doc_hist256(spark, sf_dir), 32, 16)
+    return _by_m(spark, sf_dir, "colour", 32)
 
 
 def w5_precision_by_k(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _by_k(spark, "doc_hist256", D.doc_hist256(spark, sf_dir), (16, 48), 8)
+    return _by_k(spark, sf_dir, "colour", COLOUR_K)
 
 
 def w6_levels(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Centroids one and two levels above the leaves: the coarser, the less precise."""
-    rows = []
+    """Centroids one and two levels above the leaves: the coarser, the less precise. The large set, and two small ones on small pages."""
+    trial, rows = published(spark, sf_dir, "large colour"), []
+    for k in (16, 32, 64):
+        index = trial.index(k)
+        for basis in (trial.full, basis_aggregate(index, 1), basis_aggregate(index, 2)):
+            if basis.rank >= k:
+                rows.append((trial.name, basis.source, k, M, basis.n_points, trial.precision(of_basis(basis, k))))
     for name, df, ks in (("vec_drift", D.vec_drift(spark, sf_dir), (4, 8)), ("doc_char48", D.doc_char48(spark, sf_dir), (8, 12))):
-        trial = Trial(df)
+        small = Trial(df)
+        full = basis_full(small.df)
         for k in ks:
-            index, _ = stale_index(trial, k, 4, 4)
-            for basis in (basis_full(trial.df), basis_aggregate(index, 1), basis_aggregate(index, 2)):
+            index, _ = stale_index(small, k, 4, 4)
+            for basis in (full, basis_aggregate(index, 1), basis_aggregate(index, 2)):
                 if basis.rank >= k:
-                    rows.append((name, basis.source, k, M, basis.n_points, trial.precision(of_basis(basis, k))))
+                    rows.append((name, basis.source, k, M, basis.n_points, small.precision(of_basis(basis, k))))
     return _frame(spark, rows)
 
 
+def _synthetic(spark: SparkSession, sf_dir: str) -> tuple[Trial, Basis, Basis]:
+    """40,000 rows of 100 dimensions at the published size, the first eighth with the same spread in all."""
+    trial = Trial(D.synthetic100(spark, int(40_000 * share_of(spark, sf_dir))), 500)
+    return trial, basis_full(trial.df), basis_stale(trial.df)
+
 
-def w7_synthetic(spark: SparkSession, sf_dir: str, n: int = 4000) -> DataFrame:
-    trial = Trial(D.synthetic100(spark, n), 50)
-    return _frame(spark, [("synthetic100", method, 20, m, points, p) for method, to, points in _methods(trial, 20, 16) for m, p in trial.curve(to).items()])
+def w7_synthetic(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Precision by neighbours asked for at k = 20, and by k at 21 neighbours."""
+    trial, full, stale = _synthetic(spark, sf_dir)
+    rows = []
+    for k in (12, 16, 20, 24, 32):
+        index = build_index(trial.df, of_basis(stale, k), 16)
+        for basis in (full, basis_aggregate(index), stale):
+            rows += [("synthetic100", basis.source, k, m, basis.n_points, p) for m, p in trial.curve(of_basis(basis, k), CURVE if k == 20 else [M]).items()]
+        rows += [("synthetic100", "fourier variance", k, m, 0, p) for m, p in trial.curve(fourier(trial.df, k), CURVE if k == 20 else [M]).items()]
+    return _frame(spark, rows)
 
 
-def w7_remedy(spark: SparkSession, sf_dir: str, n: int = 4000) -> DataFrame:
+def w7_remedy(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Clusters gone stale mislead the aggregate basis; packing on the dimensions that vary most now restores it."""
-    trial = Trial(D.synthetic100(spark, n), 50)
-    index, stale = stale_index(trial, 20, 16)
-    found = [basis_full(trial.df), basis_aggregate(index), basis_aggregate_repacked(trial.df, 20, 16), basis_sample(trial.df, index.nodes.where("level = 1").count()), stale]
+    trial, full, stale = _synthetic(spark, sf_dir)
+    index = build_index(trial.df, of_basis(stale, 20), 16)
+    found = [full, basis_aggregate(index), basis_aggregate_repacked(trial.df, 20, 16), basis_sample(trial.df, index.nodes.where("level = 1").count()), stale]
     return _frame(spark, [("synthetic100", b.source, 20, M, b.n_points, trial.precision(of_basis(b, 20))) for b in found])
 
 
-INCORPORATION = "dataset string, scheme string, k int, incorporate_s double, node_reads double, disk_reads double, radius_growth double, precision double"
+INCORPORATION = "dataset string, scheme string, k int, incorporate_s double, query_ms double, node_reads double, disk_reads double, radius_growth double, precision double"
 
 
-def _schemes(level: int = 2) -> list[tuple[str, Callable]]:
-    return [("rebuild", index_rebuild), ("refit", index_refit), ("hybrid", lambda index, to: index_hybrid(index, to, level))]
+def _schemes() -> list[tuple[str, Callable]]:
+    return [
+        ("rebuild insert", lambda index, to: index_rebuild(index, to, "insert")), ("rebuild pack", index_rebuild), ("refit", index_refit),
+        ("hybrid", index_hybrid), ("hybrid by memory", lambda index, to: index_hybrid(index, to, None, mem_bytes=64 << 10)),
+    ]
 
 
-def _incorporation(spark: SparkSession, name: str, df: DataFrame, ks: tuple[int, ...], capacity: int) -> list[tuple]:
-    trial, rows = Trial(df, 60), []
-    full = basis_full(trial.df)
-    for k in ks:
-        index, _ = stale_index(trial, k, capacity)
+def _incorporation(trial: Trial, name: str, full: Basis, indexes: dict[int, Index]) -> list[tuple]:
+    rows = []
+    for k, index in indexes.items():
         before = index.nodes.where("level = 1").agg(F.avg("radius")).first()[0]
+        asked = trial.queries.count()
         for scheme, run in _schemes():
             ledger = CostLedger()
             with ledger.span("incorporate"):
                 after = run(index, of_basis(full, k))
-            found = written(knn_index(after, trial.queries, M), "found")
+            with ledger.span("query"):
+                found = written(knn_index(after, trial.queries, M), "found")
             reads = node_reads(after, trial.queries, found).agg(F.avg("reads")).first()[0]
             disk = disk_reads(after, trial.queries, found).agg(F.avg("reads")).first()[0]
             radius = after.nodes.where("level = 1").agg(F.avg("radius")).first()[0]
-            rows.append((name, scheme, k, ledger.seconds["incorporate"], reads, disk, radius / before, round(accuracy.precision(trial.exact, found), 6)))
+            rows.append((name, scheme, k, ledger.seconds["incorporate"], 1000 * ledger.seconds["query"] / asked, reads, disk, radius / before, round(accuracy.precision(trial.exact, found), 6)))
     return rows
 
 
 def w8_incorporation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = _incorporation(spark, "vec_drift", D.vec_drift(spark, sf_dir), (4, 8), 8)
-    rows += _incorporation(spark, "doc_char48", D.doc_char48(spark, sf_dir), (8,), 16)
+    """All schemes on the texture set by k, with pages of 8 KB, and on the drifting set with small pages. Queries run as one batch."""
+    trial = published(spark, sf_dir, "texture")
+    rows = _incorporation(trial, "texture", trial.full, {k: trial.index(k) for k in TEXTURE_K})
+    drift = Trial(D.vec_drift(spark, sf_dir), 200)
+    rows += _incorporation(drift, "vec_drift", basis_full(drift.df), {4: stale_index(drift, 4, 8)[0]})
     return spark.createDataFrame(rows, INCORPORATION)
 
 
+def w8_colour(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same on the colour set at k = 32."""
+    trial = published(spark, sf_dir, "colour")
+    return spark.createDataFrame(_incorporation(trial, "colour", trial.full, {32: trial.index(32)}), INCORPORATION)
+
+
 def w9_two_cycles(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Two recomputations on a drifting set: aggregate bases with the hybrid scheme, against full bases with rebuilds."""
-    df = written(D.vec_drift(spark, sf_dir), "vectors")
-    n = df.count()
-    out = None
-    for method, scheme in (("aggregate", "hybrid"), ("full", "rebuild")):
-        rows, _ = cycle.replay(df, [n // 8, n // 2, n], GrowthFactor((4, 8)), k=4, capacity=8, method=method, scheme=scheme, queries=50, workload=f"{method} + {scheme}", reads=True)
+    """Two recomputations while the large set grows 48-fold: aggregate bases with the hybrid scheme, against full bases with
+    rebuilds, and against none."""
+    trial = published(spark, sf_dir, "large colour", 1 / 48)
+    sizes, out = [trial.n // 48, trial.n // 8, trial.n], None
+    for method, scheme, policy in (("aggregate", "hybrid", GrowthFactor((6, 48))), ("full", "rebuild", GrowthFactor((6, 48))), ("none", "refit", Never())):
+        rows, _ = cycle.replay(trial.df, sizes, policy, k=32, capacity=page_capacity(32), method=method, scheme=scheme, queries=500, workload=f"{method} + {scheme}", reads=True)
         out = rows if out is None else out.unionByName(rows)
     return out
 
@@ -269,7 +360,7 @@ def w11_insert_delete(spark: SparkSession, sf_dir: str) -> DataFrame:
     for step in range(2, 5):
         inserts = df.where((F.col("vec_id") >= step * eighth) & (F.col("vec_id") < (step + 1) * eighth))
         deletes = df.where((F.col("vec_id") >= (step - 2) * eighth) & (F.col("vec_id") < (step - 1) * eighth))
-        state, fired = cycle.maintain(state, written(inserts, "in"), written(deletes, "out"), policy, k=4)
+        state, fired = cycle.maintain(state, written(inserts, "in"), written(deletes, "out"), policy, k=4, check=True)
         rows.append((step - 1, state.gram.cnt, fired, round(state.gram.share(state.basis.truncate(4), True), 6), state.index.height))
     return spark.createDataFrame(rows, "step int, rows long, recomputed boolean, share double, height int")
 
@@ -289,7 +380,7 @@ def w11_stream_monitor(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def w12_range_precision_recall(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Range queries at the median distance of the last neighbour: precision and recall part here."""
-    trial = Trial(D.doc_char48(spark, sf_dir), 60)
+    trial = Trial(D.doc_char48(spark, sf_dir))
     eps = trial.exact.where(F.col("rank") == M).agg(F.percentile_approx("dist", 0.5)).first()[0]
     exact = written(range_exact(trial.df, trial.queries, eps), "exact")
     full, rows = basis_full(trial.df), []
@@ -319,7 +410,7 @@ def trigger_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
             state = GramState.from_df(here) if at else state
             value = None
             if policy.needs_precision:
-                asked = written(D.sample_queries(here, 40), "queries")
+                asked = written(D.sample_queries(here, 2000), "queries")
                 value = accuracy.precision(knn_exact(here, asked, M), knn_reduced(here, asked, of_basis(basis, k), M))
             seen = cycle.Observation(state.cnt, state.cnt, state, basis, k, value)
             fired = bool(at) and policy.fires(seen)
@@ -334,7 +425,7 @@ def trigger_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def radius_growth_after_refit(spark: SparkSession, sf_dir: str) -> DataFrame:
-    trial = Trial(D.vec_drift(spark, sf_dir), 1)
+    trial = Trial(D.vec_drift(spark, sf_dir), 1)  # no search is measured here
     index, _ = stale_index(trial, 4, 8)
     return radius_growth(index, index_refit(index, of_basis(basis_full(trial.df), 4)))
 
@@ -350,7 +441,7 @@ WORKLOADS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
     for f in (
         w1_svd_vs_fourier, w2_growth_stale_vs_fresh, w3_growth_two_recomputes, w4_points_by_k, w4_precision_by_m, w4_precision_by_k,
-        w5_points_by_k, w5_precision_by_m, w5_precision_by_k, w6_levels, w7_synthetic, w7_remedy, w8_incorporation, w9_two_cycles,
+        w5_points_by_k, w5_precision_by_m, w5_precision_by_k, w6_levels, w7_synthetic, w7_remedy, w8_incorporation, w8_colour, w9_two_cycles,
         w10_five_points, w10_nine_points, w11_insert_delete, w11_stream_monitor, w12_range_precision_recall, w13_line_basis,
         trigger_trace, radius_growth_after_refit, grown_index_shape,
     )

@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from ..functions.vectors import md5_bin
+from ..functions.vectors import md5_bin, vectors
 
 #: The worked examples' points.
 FIVE_POINTS = {"A": (8.0, 1.0), "B": (5.0, 4.0), "C": (4.0, 2.0), "D": (10.0, 6.0), "F": (0.0, 0.0)}
@@ -80,6 +84,43 @@ def synthetic100(spark: SparkSession, n: int = 4000, d: int = 100, step: int = 2
     return spark.range(n).select(F.col("id").alias("vec_id"), F.transform(F.sequence(F.lit(0), F.lit(d - 1)), lambda i: unit(i) * spread(i)).alias("vec"))
 
 
+def _normals(ids: np.ndarray, width: int, seed: int) -> np.ndarray:
+    """Standard normal numbers that depend on the id, the place and the seed alone."""
+    with np.errstate(over="ignore"):
+        x = (ids.astype(np.uint64)[:, None] * np.uint64(2 * width) + np.arange(2 * width, dtype=np.uint64) + np.uint64(seed << 48)) * np.uint64(0x9E3779B97F4A7C15)
+        for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+            x = (x ^ (x >> np.uint64(shift))) * np.uint64(factor)
+    u = ((x ^ (x >> np.uint64(31))) >> np.uint64(11)).astype(float) / (1 << 53)
+    return np.sqrt(-2 * np.log1p(-u[:, :width])) * np.cos(2 * np.pi * u[:, width:])
+
+
+def clustered(spark: SparkSession, n: int, d: int, seed: int = 1, first: int | None = None) -> DataFrame:
+    """Correlated vectors in clusters: 24 latent axes of falling spread, turned into d dimensions, and a little noise.
+
+    The first rows (an eighth unless given) come from 12 clusters that lie on every other latent axis; the others from
+    48 clusters on all of them, so a basis of the first rows goes stale while the set grows. Made in blocks by the tasks.
+    """
+    rank, early = 24, n // 8 if first is None else first
+    rng = np.random.default_rng(seed)
+    turn = np.linalg.qr(rng.normal(size=(d, rank)))[0]
+    spread = 0.88 ** np.arange(rank)
+    middles = rng.normal(size=(48, rank)) * spread * 1.5
+    middles[:12, 1::2] = 0
+
+    def blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for at in range(0, b.num_rows, 4096):
+                ids = b.column("id").to_numpy()[at : at + 4096]
+                old = ids < early
+                cluster = (_normals(ids, 1, seed + 7)[:, 0] * 1e6).astype(np.int64)
+                own = _normals(ids, rank, seed) * spread * 0.6
+                own[old, 1::2] *= 0.1
+                x = (middles[np.where(old, cluster % 12, cluster % 48)] + own) @ turn.T + 0.03 * _normals(ids, d, seed + 3)
+                yield pa.RecordBatch.from_arrays([pa.array(ids), vectors(x)], names=["vec_id", "vec"])
+
+    return spark.range(n).mapInArrow(blocks, "vec_id long, vec array<double>")
+
+
 #: The event types, in order.
 EVENT_TYPES = ("click", "error", "purchase", "signup", "view")
 
