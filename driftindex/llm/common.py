@@ -36,6 +36,7 @@ def shared_dir(spark: SparkSession) -> str:
 def new_path(spark: SparkSession, name: str) -> str:
     """A fresh path in the shared folder; Hadoop removes it when the application ends."""
     path = f"{shared_dir(spark)}/driftindex-{uuid.uuid4().hex}/{name}"
+    made(spark).append(path)
     jvm = spark.sparkContext._jvm
     hadoop = jvm.org.apache.hadoop.fs.Path(path.rsplit("/", 1)[0])
     fs = hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
@@ -44,6 +45,22 @@ def new_path(spark: SparkSession, name: str) -> str:
     return path
 
 
+def made(spark: SparkSession) -> list[str]:
+    """The paths that operators of this session have made and not released."""
+    if not hasattr(spark.sparkContext, "_driftindex_llm_made"):
+        spark.sparkContext._driftindex_llm_made = []
+    return spark.sparkContext._driftindex_llm_made
+
+
+def release(spark: SparkSession, since: int, *keep: DataFrame) -> None:
+    """Deletes what was made after the first ``since`` paths, but for the given tables: what an operator needs no longer."""
+    kept = {df.stored_at for df in keep}
+    for path in [p for p in made(spark)[since:] if p not in kept]:
+        folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path.rsplit("/", 1)[0])
+        folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(folder, True)
+        made(spark).remove(path)
+
+
 def materialize(df: DataFrame, name: str, partition_by: list[str] | None = None) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back.
 
@@ -56,7 +73,9 @@ def materialize(df: DataFrame, name: str, partition_by: list[str] | None = None)
     if partition_by:
         writer = writer.partitionBy(*partition_by)
     writer.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
 
 
 def free_name(df: DataFrame, stem: str) -> str:

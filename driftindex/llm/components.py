@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, functions as F
 
-from .common import materialize
+from .common import made, materialize, release
 
 
 def _both_ways(links: DataFrame) -> DataFrame:
@@ -33,7 +33,9 @@ def components(links: DataFrame, rounds: int = 100) -> DataFrame:
         down = large.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
         lowest = down.groupBy("a").agg(F.min("b").alias("m"))
         small = down.join(lowest, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").unionByName(lowest.select("a", F.col("m").alias("b")))
+        begun = len(made(links.sparkSession)) - 1
         links = materialize(small.distinct(), "links")
+        release(links.sparkSession, begun, links)  # the round before
         after = _state(links)
         if after == state:
             break

@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame, functions as F
 
 from . import near_copies
-from .common import free_name, materialize, small_batches, text_bytes
+from .common import free_name, made, materialize, release, small_batches, text_bytes
 from .components import components
 
 DISTANCE = 2
@@ -193,10 +193,13 @@ def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shi
     """
     row = free_name(docs, "row_number_of_table")
     rows = materialize(docs.withColumn(row, F.monotonically_increasing_id()), "rows")
+    begun = len(made(docs.sparkSession))
     ids = rows.select(F.col(row).alias("row"), F.col(doc_id).cast("long").alias("doc_id"))
     found = materialize(near_copies.members(rows, row=row, text=text, shingle=shingle, least=least).join(ids, "row"), "members")
+    release(docs.sparkSession, begun, found)
     best = found.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row")).alias("best"))
     gone = materialize(found.join(best.select(F.col("best.row").alias("row")), "row", "left_anti").select("row"), "gone")
+    release(docs.sparkSession, begun, gone)
     return near_copies.pick(rows, row, gone, "left_anti").drop(row)
 
 
