@@ -11,6 +11,8 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
+ARROW_ROWS = 1500
+_ARROW = "spark.sql.execution.arrow.maxRecordsPerBatch"
 #: A word: a maximal run of characters other than space, tab, newline, VT, FF and CR.
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -65,14 +67,21 @@ def materialize(df: DataFrame, name: str, partition_by: list[str] | None = None)
     """Write ``df`` as Parquet in the shared folder and read it back.
 
     Cuts the lineage at a point that several later branches read; survives lost executors. Snappy, not zstd:
-    the latter's native buffers stay until a garbage collection, which writers of many small files outrun.
+    the latter's native buffers stay until a garbage collection, which writers of many small files outrun. While the
+    table is written, Arrow batches have at most ``ARROW_ROWS`` rows: whole texts travel in them, and executors hold
+    several copies of a batch. The session's own setting is put back.
     """
     spark = df.sparkSession
     path = new_path(spark, name)
     writer = df.write.option("compression", "snappy")
     if partition_by:
         writer = writer.partitionBy(*partition_by)
-    writer.parquet(path)
+    before = spark.conf.get(_ARROW)
+    spark.conf.set(_ARROW, str(min(ARROW_ROWS, int(before)) if int(before) > 0 else ARROW_ROWS))
+    try:
+        writer.parquet(path)
+    finally:
+        spark.conf.set(_ARROW, before)
     out = spark.read.schema(df.schema).parquet(path)
     out.stored_at = path
     return out
