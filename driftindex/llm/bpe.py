@@ -28,10 +28,12 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, functions as F
 
-from .common import small_batches, text_bytes
+from .common import small_batches, text_bytes, trim
 
 #: Distinct words whose encodings a task keeps; beyond it the store is emptied, never the work.
-CACHE = 800_000
+CACHE = 400_000
+#: Pairs of tokens whose cut is remembered.
+CUTS = 300_000
 DIGEST_SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
@@ -110,7 +112,7 @@ class WordBPE:
         key = a << 20 | b
         found = self._cuts.get(key)
         if found is None:
-            if len(self._cuts) > 1_000_000:
+            if len(self._cuts) > CUTS:
                 self._cuts.clear()
             found = self._cuts[key] = self._holds(a, b, 1 << 40)
         return found
@@ -215,20 +217,18 @@ def _tokenizer(file: bytes) -> WordBPE:
 
 def _encoded(batches: Iterator[pa.RecordBatch], file: bytes, keep: bool) -> Iterator[pa.RecordBatch]:
     bpe = _tokenizer(file)
-    ids_of: dict[str | int, bytes] = {}
-    text_of: dict[str | int, bytes] = {}
+    known: dict[str | int, tuple[bytes, bytes]] = {}  # ids and text of each word
     for batch in small_batches(batches, "body"):
         docs = [bpe.split(b.decode("utf-8", "replace")) for b in batch.column("body").to_pylist()]
-        fresh = set().union(*docs).difference(ids_of)
-        if len(ids_of) + len(fresh) > CACHE:
-            ids_of.clear()
-            text_of.clear()
+        fresh = set().union(*docs).difference(known)
+        if len(known) + len(fresh) > CACHE:
+            known.clear()
             fresh = set().union(*docs)
         for w, ids in bpe.encode_words(fresh).items():
-            ids_of[w] = np.asarray(ids, dtype="<u4").tobytes()
-            text_of[w] = bpe.decode(ids).encode()
-        coded = [b"".join(map(ids_of.__getitem__, words)) for words in docs]
-        shown = [b" ".join(map(text_of.__getitem__, words)) for words in docs]
+            known[w] = np.asarray(ids, dtype="<u4").tobytes(), bpe.decode(ids).encode()
+        pairs = [list(map(known.__getitem__, words)) for words in docs]
+        coded = [b"".join([ids for ids, _ in found]) for found in pairs]
+        shown = [b" ".join([text for _, text in found]) for found in pairs]
         columns = {
             "doc_id": batch.column("doc_id"),
             "n_tokens": pa.array([len(c) // 4 for c in coded], pa.int64()),
@@ -239,6 +239,9 @@ def _encoded(batches: Iterator[pa.RecordBatch], file: bytes, keep: bool) -> Iter
             columns["ids"] = pa.array([np.frombuffer(c, "<u4").astype(np.int32) for c in coded], pa.list_(pa.int32()))
             columns["decoded"] = pa.array([s.decode() for s in shown])
         yield pa.RecordBatch.from_pydict(columns)
+    known.clear()
+    docs = pairs = coded = shown = columns = None
+    trim()
 
 
 def encode_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", tokenizer: str | None = None, keep: bool = False) -> DataFrame:

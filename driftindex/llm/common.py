@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -116,6 +117,15 @@ def small_batches(batches: Iterator[pa.RecordBatch], column: str, limit: int = 2
             yield batch.slice(start)
 
 
+def trim() -> None:
+    """Gives free memory back to the system at the end of a task: a worker process lives on beside later stages."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library: nothing to trim
+        pass
+
+
 def word_lists(found: list[dict], kind: pa.DataType) -> pa.Array:
     """Counts of words, a dict a row, as array<struct<w, n int>>."""
     ends = np.cumsum([0, *map(len, found)]).astype(np.int32)
