@@ -126,6 +126,12 @@ def trim() -> None:
         pass
 
 
+def trimmed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The batches of a task, and ``trim`` after the last."""
+    yield from batches
+    trim()
+
+
 def word_lists(found: list[dict], kind: pa.DataType) -> pa.Array:
     """Counts of words, a dict a row, as array<struct<w, n int>>."""
     ends = np.cumsum([0, *map(len, found)]).astype(np.int32)

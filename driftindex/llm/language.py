@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import held_out, materialize, small_batches, text_bytes, word_lists
+from .common import held_out, materialize, small_batches, text_bytes, trimmed, word_lists
 from .lm import most_frequent
 
 GRAMS = 4
@@ -212,7 +212,7 @@ def identify(docs: DataFrame, model: Model, *, doc_id: str = "doc_id", text: str
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), held_out(doc_id, 3, 1).alias("held_out"), text_bytes(text).alias("body"))
     schema = "rid long, doc_id long, held_out boolean, words long, letter boolean, known long, sums array<double>, rare array<struct<w:string,n:int>>"
     size, base = len(langs), model.base
-    met = rows.mapInArrow(lambda b: _met(b, shared, size), schema)
+    met = rows.mapInArrow(lambda b: trimmed(_met(b, shared, size)), schema)
     if langs:
         met = materialize(met, "met")
         rare = met.select("rid", F.explode("rare").alias("r")).select("rid", F.col("r.w").alias("word"), F.col("r.n").alias("times"))

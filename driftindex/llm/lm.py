@@ -40,7 +40,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import held_out, materialize, small_batches, text_bytes, word_lists
+from .common import held_out, materialize, small_batches, text_bytes, trimmed, word_lists
 
 CLASSES = 1024
 PER_ROOT = 230
@@ -393,7 +393,7 @@ def train(docs: DataFrame, lexicon: Lexicon, tokens: int, *, doc_id: str = "doc_
         shards = max(1, -(-tokens // (share * SHARD)))
         dealt = part.repartition(shards, "deal").sortWithinPartitions("deal", "body").select("body")
         start = spark.sparkContext.broadcast(model)
-        trained = dealt.mapInArrow(lambda b, start=start: _trained(b, shared, start), _SUMS)
+        trained = dealt.mapInArrow(lambda b, start=start: trimmed(_trained(b, shared, start)), _SUMS)
         sums = trained.repartition(SHARDS, "grp").sortWithinPartitions("part").mapInArrow(lambda b: _summed(b, inner_rows, width), _SUMS).collect()
         flats = sorted(((r.tokens, bytes(r.flat)) for r in sums if r.flat is not None))
         if flats:
@@ -471,7 +471,7 @@ def scored_by(docs: DataFrame, fitted: Fitted, *, doc_id: str = "doc_id", text:
     spark, counts = docs.sparkSession, fitted.counts
     shared, trained = spark.sparkContext.broadcast(fitted.lexicon), spark.sparkContext.broadcast(fitted.model)
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), held_out(doc_id, modulus, remainder).alias("held_out"), text_bytes(text).alias("body"))
-    parts = materialize(rows.mapInArrow(lambda b: _scored(b, shared, trained), _PART), "scored")
+    parts = materialize(rows.mapInArrow(lambda b: trimmed(_scored(b, shared, trained)), _PART), "scored")
     rare = parts.select("rid", F.explode("rare").alias("r")).select("rid", "r.w", F.col("r.n").alias("times"))
     found = rare.join(counts, "w").groupBy(F.col("rid").alias("found")).agg(F.sum("times").alias("more"), F.sum(F.col("times") * F.log10(F.col("n") + 1.0)).alias("logs"))
     joined = parts.drop("rare").join(found, parts["rid"] == found["found"], "left")

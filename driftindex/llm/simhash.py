@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame, functions as F
 
 from . import near_copies
-from .common import free_name, made, materialize, release, small_batches, text_bytes
+from .common import free_name, made, materialize, release, small_batches, text_bytes, trimmed
 from .components import components
 
 DISTANCE = 2
@@ -60,7 +60,7 @@ def _fingerprints(batches: Iterator[pa.RecordBatch], shingle: int) -> Iterator[p
 def fingerprints(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = 3) -> DataFrame:
     """(doc_id, fp): fp is the fingerprint as a signed long. No shuffle."""
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), text_bytes(text).alias("body"))
-    return rows.mapInArrow(lambda batches: _fingerprints(batches, shingle), "doc_id long, fp long")
+    return rows.mapInArrow(lambda batches: trimmed(_fingerprints(batches, shingle)), "doc_id long, fp long")
 
 
 def _near(a: np.ndarray, b: np.ndarray) -> np.ndarray:

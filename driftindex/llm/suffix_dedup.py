@@ -33,7 +33,7 @@ import xxhash
 import zstandard
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import free_name, small_batches, text_bytes
+from .common import free_name, small_batches, text_bytes, trimmed
 
 WINDOW = 200
 GRAM = 32
@@ -427,16 +427,16 @@ def _stripped(docs: DataFrame, text: str, row: Column, keep: bool, window: int,
     body = text_bytes(text)
     rows = docs.select(F.xxhash64(body).alias("k"), F.xxhash64(body, F.lit(1)).bitwiseAND(F.lit(0x7FFF)).cast("int").alias("k2"), body.alias("body"), row.alias("row"))
     row_type = rows.schema["row"].dataType.simpleString()
-    found = rows.select("k", "k2", "body").mapInArrow(lambda b: _anchor_rows(b, window, gram), "route long, k long, loc long, done boolean")
+    found = rows.select("k", "k2", "body").mapInArrow(lambda b: trimmed(_anchor_rows(b, window, gram)), "route long, k long, loc long, done boolean")
     candidates = found.repartition("route").mapInArrow(_repeated, "k long, loc long").groupBy(F.col("k").alias("ck")).agg(F.collect_set("loc").alias("locs"))
     # sets, not lists: each copy of a text brings the same places
     # one exchange of compressed texts serves both joins: same columns, same filter
     texts = rows.mapInArrow(_squeezed, f"k long, k2 int, z binary, row {row_type}").where("k is not null")
-    surroundings = texts.join(candidates, texts["k"] == candidates["ck"]).select("k", "k2", "z", "row", "locs").mapInArrow(lambda b: _surround(b, window, gram), _SURROUND)
-    spans = surroundings.repartition("route").mapInArrow(lambda b: _spans(b, window), "k long, k2 int, s long, e long")
+    surroundings = texts.join(candidates, texts["k"] == candidates["ck"]).select("k", "k2", "z", "row", "locs").mapInArrow(lambda b: trimmed(_surround(b, window, gram)), _SURROUND)
+    spans = surroundings.repartition("route").mapInArrow(lambda b: trimmed(_spans(b, window)), "k long, k2 int, s long, e long")
     spans = spans.groupBy(F.col("k").alias("sk")).agg(F.collect_set(F.struct("k2", "s", "e")).alias("spans"))
     joined = texts.join(spans, texts["k"] == spans["sk"], "left").select("k2", "z", "row", "spans")
-    return joined.mapInArrow(lambda b: _strip(b, keep), f"row {row_type}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept string")
+    return joined.mapInArrow(lambda b: trimmed(_strip(b, keep)), f"row {row_type}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept string")
 
 
 def substring_dedup(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", window: int = WINDOW, gram: int = GRAM) -> DataFrame:
