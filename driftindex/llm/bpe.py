@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, functions as F
 from .common import small_batches, text_bytes, trim
 
 #: Distinct words whose encodings a task keeps; beyond it the store is emptied, never the work.
-CACHE = 400_000
+CACHE = 800_000
 #: Pairs of tokens whose cut is remembered.
 CUTS = 300_000
 DIGEST_SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
@@ -215,20 +215,22 @@ def _tokenizer(file: bytes) -> WordBPE:
     return _loaded[key]
 
 
-def _encoded(batches: Iterator[pa.RecordBatch], file: bytes, keep: bool) -> Iterator[pa.RecordBatch]:
+def _encoded(batches: Iterator[pa.RecordBatch], file: bytes, keep: bool, cache: int = CACHE) -> Iterator[pa.RecordBatch]:
     bpe = _tokenizer(file)
-    known: dict[str | int, tuple[bytes, bytes]] = {}  # ids and text of each word
+    ids_of: dict[str | int, bytes] = {}
+    text_of: dict[str | int, bytes] = {}
     for batch in small_batches(batches, "body"):
         docs = [bpe.split(b.decode("utf-8", "replace")) for b in batch.column("body").to_pylist()]
-        fresh = set().union(*docs).difference(known)
-        if len(known) + len(fresh) > CACHE:
-            known.clear()
+        fresh = set().union(*docs).difference(ids_of)
+        if len(ids_of) + len(fresh) > cache:
+            ids_of.clear()
+            text_of.clear()
             fresh = set().union(*docs)
         for w, ids in bpe.encode_words(fresh).items():
-            known[w] = np.asarray(ids, dtype="<u4").tobytes(), bpe.decode(ids).encode()
-        pairs = [list(map(known.__getitem__, words)) for words in docs]
-        coded = [b"".join([ids for ids, _ in found]) for found in pairs]
-        shown = [b" ".join([text for _, text in found]) for found in pairs]
+            ids_of[w] = np.asarray(ids, dtype="<u4").tobytes()
+            text_of[w] = bpe.decode(ids).encode()
+        coded = [b"".join(map(ids_of.__getitem__, words)) for words in docs]
+        shown = [b" ".join(map(text_of.__getitem__, words)) for words in docs]
         columns = {
             "doc_id": batch.column("doc_id"),
             "n_tokens": pa.array([len(c) // 4 for c in coded], pa.int64()),
@@ -239,15 +241,15 @@ def _encoded(batches: Iterator[pa.RecordBatch], file: bytes, keep: bool) -> Iter
             columns["ids"] = pa.array([np.frombuffer(c, "<u4").astype(np.int32) for c in coded], pa.list_(pa.int32()))
             columns["decoded"] = pa.array([s.decode() for s in shown])
         yield pa.RecordBatch.from_pydict(columns)
-    known.clear()
-    docs = pairs = coded = shown = columns = None
+    del ids_of, text_of
+    docs = coded = shown = columns = None
     trim()
 
 
-def encode_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", tokenizer: str | None = None, keep: bool = False) -> DataFrame:
+def encode_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", tokenizer: str | None = None, keep: bool = False, cache: int = CACHE) -> DataFrame:
     """One row per row of ``docs``: token count, digests of ids and decoded text; with ``keep`` also both themselves.
 
-    No shuffle: each task encodes the distinct words it meets. The vocabulary file (bounded, under 2 MB)
+    No shuffle: each task encodes the distinct words it meets, and remembers ``cache`` of them (memory against time). The vocabulary file (bounded, under 2 MB)
     travels with the task.
     """
     with open(tokenizer or default_tokenizer_path(), "rb") as f:
@@ -255,7 +257,7 @@ def encode_documents(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "te
     shared = docs.sparkSession.sparkContext.broadcast(file)
     schema = DIGEST_SCHEMA + (", ids array<int>, decoded string" if keep else "")
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), text_bytes(text).alias("body"))
-    return rows.mapInArrow(lambda batches: _encoded(batches, shared.value, keep), schema)
+    return rows.mapInArrow(lambda batches: _encoded(batches, shared.value, keep, cache), schema)
 
 
 def decode_ids(df: DataFrame, *, ids: str = "ids", out: str = "decoded", tokenizer: str | None = None) -> DataFrame:
