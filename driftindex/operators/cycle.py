@@ -103,21 +103,25 @@ def maintain(state: State, inserts: DataFrame | None, deletes: DataFrame | None,
     return State(index, basis, gram, updates), fired
 
 
-def replay(df: DataFrame, sizes: list[int], policy: Policy, *, k: int, capacity: int, m: int = 21, method: str = "full", scheme: str = "rebuild", queries: int = 100, workload: str = "replay", reads: bool = False) -> tuple[DataFrame, State]:
+def replay(df: DataFrame, sizes: list[int], policy: Policy, *, k: int, capacity: int, m: int = 21, method: str = "full", scheme: str = "rebuild", queries: int = 100, workload: str = "replay", reads: bool = False, answers: dict[int, tuple[DataFrame, DataFrame]] | None = None) -> tuple[DataFrame, State]:
     """Rows enter by id up to each size; one ledger row a checkpoint, precision against the rows present then.
 
-    ``df`` has dense ids from 0, as the derived sets do.
+    ``df`` has dense ids from 0, as the derived sets do. ``answers`` keeps queries and exact answers by size, for replays
+    of the same rows, queries and m by other methods.
     """
     spark, ledger = df.sparkSession, CostLedger()
     state = begin(df.where(F.col("vec_id") < sizes[0]), k, capacity)
+    answers = {} if answers is None else answers
     out = []
     for at, size in enumerate(sizes):
         fired = False
         if at:
             batch = written(df.where((F.col("vec_id") >= sizes[at - 1]) & (F.col("vec_id") < size)), "batch")
             state, fired = maintain(state, batch, None, policy, k=k, m=m, method=method, scheme=scheme, ledger=ledger)
-        asked = written(sample_queries(state.index.source, queries), "queries")
-        exact = written(knn_exact(state.index.source, asked, m), "exact")
+        if size not in answers:
+            asked = written(sample_queries(state.index.source, queries), "queries")
+            answers[size] = asked, written(knn_exact(state.index.source, asked, m), "exact")
+        asked, exact = answers[size]
         found = written(knn_index(state.index, asked, m), "found")
         value = accuracy.precision(exact, found)
         if not at:

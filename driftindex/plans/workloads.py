@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from functools import cached_property
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, functions as F
@@ -31,12 +32,15 @@ PRECISION = "dataset string, method string, k int, m int, points long, precision
 
 
 class Trial:
-    """One vector set with queries and their exact answers, written once. Queries: 2,000, or all rows of a smaller set."""
+    """One vector set with queries and their exact answers, written once, the answers where they are asked for. Queries: 2,000, or all rows of a smaller set."""
 
     def __init__(self, df: DataFrame, queries: int = 2000, m: int = M):
         self.df, self.m = written(df, "vectors"), m
         self.queries = written(D.sample_queries(self.df, queries), "queries")
-        self.exact = written(knn_exact(self.df, self.queries, m), "exact")
+
+    @cached_property
+    def exact(self) -> DataFrame:
+        return written(knn_exact(self.df, self.queries, self.m), "exact")
 
     def found(self, to: LinearMap) -> DataFrame:
         return knn_reduced(self.df, self.queries, to, self.m)
@@ -65,9 +69,16 @@ class Published(Trial):
         self.name, self.n = name, int(rows * share_of(spark, sf_dir))
         self.first = int(self.n * first)
         super().__init__(D.clustered(spark, self.n, d, first=self.first), max(200, self.n // 13 if name == "texture" else self.n // 9) if self.n < rows else 2000)
-        self.full, self.stale = basis_full(self.df), basis_stale(self.df, rows=self.first)
         self.indexes: dict[int, Index] = {}
 
+    @cached_property
+    def full(self) -> Basis:
+        return basis_full(self.df)
+
+    @cached_property
+    def stale(self) -> Basis:
+        return basis_stale(self.df, rows=self.first)
+
     def index(self, k: int) -> Index:
         """Begun on the first rows by their basis, grown by inserting the others, with pages of 8 KB."""
         if k not in self.indexes:
@@ -322,8 +333,9 @@ def w9_two_cycles(spark: SparkSession, sf_dir: str) -> DataFrame:
     rebuilds, and against none."""
     trial = published(spark, sf_dir, "large colour", 1 / 48)
     sizes, out = [trial.n // 48, trial.n // 8, trial.n], None
+    answers: dict[int, tuple[DataFrame, DataFrame]] = {}
     for method, scheme, policy in (("aggregate", "hybrid", GrowthFactor((6, 48))), ("full", "rebuild", GrowthFactor((6, 48))), ("none", "refit", Never())):
-        rows, _ = cycle.replay(trial.df, sizes, policy, k=32, capacity=page_capacity(32), method=method, scheme=scheme, queries=500, workload=f"{method} + {scheme}", reads=True)
+        rows, _ = cycle.replay(trial.df, sizes, policy, k=32, capacity=page_capacity(32), method=method, scheme=scheme, queries=500, workload=f"{method} + {scheme}", reads=True, answers=answers)
         out = rows if out is None else out.unionByName(rows)
     return out
 
