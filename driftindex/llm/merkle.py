@@ -29,11 +29,12 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, functions as F
 
-from .common import materialize, small_batches
+from .common import materialize, small_batches, trimmed
 
 PASSAGE = 4
-#: Paragraphs whose digests a task keeps: an edited text shares most of its own with its parents.
-MEMO = 20_000
+#: Bytes of paragraphs whose digests a task keeps: an edited text shares most of its own with its parents. Digests take about
+#: thrice as much again; a paragraph of more than an eighth of this is not kept.
+MEMO = 4_000_000
 DIGEST = 16
 
 SCHEMA = (
@@ -82,15 +83,31 @@ def _unmatched(own: list[tuple], far: list[tuple]) -> tuple[list[tuple], list]:
     return left, open_
 
 
+class Memo(dict):
+    """Digests of paragraphs by their text, at most about ``MEMO`` bytes of it."""
+
+    held = 0
+
+    def paragraph(self, line: bytes) -> tuple[bytes, list[bytes]] | None:
+        if line in self:
+            return self[line]
+        found = _paragraph(line)
+        if len(line) <= MEMO // 8:
+            if self.held > MEMO:
+                self.clear()
+                self.held = 0
+            self[line] = found
+            self.held += len(line) + 100
+        return found
+
+
 class Tree:
     """root, sections [(digest, [(digest, [leaf digests])])] and the leaves of one text."""
 
     __slots__ = ("root", "sections", "size")
 
-    def __init__(self, text: bytes, memo: dict[bytes, tuple[bytes, list[bytes]] | None] | None = None):
-        memo = {} if memo is None else memo
-        if len(memo) > MEMO:
-            memo.clear()
+    def __init__(self, text: bytes, memo: Memo | None = None):
+        memo = Memo() if memo is None else memo
         self.sections: list[tuple[bytes, list[tuple[bytes, list[bytes]]]]] = []
         self.size = 0
         section: list[tuple[bytes, list[bytes]]] = []
@@ -101,9 +118,7 @@ class Tree:
                 section.clear()
 
         for line in text.split(b"\n"):
-            if line not in memo:
-                memo[line] = _paragraph(line)
-            if (paragraph := memo[line]) is None:
+            if (paragraph := memo.paragraph(line)) is None:
                 close()
                 continue
             section.append(paragraph)
@@ -155,7 +170,7 @@ _TYPES = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.floa
 _RANGED = SCHEMA + ", kind int, part int, body binary"
 
 
-def _compare(doc_id: int | None, text: bytes, tree: Tree, following: bytes, next_tree: Tree, memo: dict) -> tuple:
+def _compare(doc_id: int | None, text: bytes, tree: Tree, following: bytes, next_tree: Tree, memo: Memo) -> tuple:
     chars, coming = text.decode("utf-8", "replace"), following.decode("utf-8", "replace")
     half = len(chars) // 2
     edited = (chars[: len(chars) - half] + coming[:half]).encode()
@@ -172,7 +187,7 @@ def _batch(rows: list[tuple], more: tuple = (), more_names: tuple = ()) -> pa.Re
 def _compared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """A range in order: each document against the one that follows it; first and last are passed on."""
     part = TaskContext.get().partitionId()
-    memo: dict = {}
+    memo = Memo()
     before: tuple | None = None
     none = (None,) * (len(_NAMES) - 1)
 
@@ -195,7 +210,7 @@ def _bridged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in small_batches(batches, "body"):
         rows = []
         for doc_id, text, following in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "body", "following")), strict=True):
-            memo: dict = {}
+            memo = Memo()
             rows.append(_compare(doc_id, text, Tree(text, memo), following, Tree(following, memo), memo))
         yield _batch(rows)
 
@@ -209,13 +224,13 @@ def compare_neighbours(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).cast("binary").alias("body"), F.monotonically_increasing_id().alias("row"))
     order = [F.col("doc_id").desc_nulls_last(), F.xxhash64("body"), F.col("row")]
     ranged = rows.repartitionByRange(*([ranges] if ranges else []), *order).sortWithinPartitions(*order).select("doc_id", "body")
-    found = materialize(ranged.mapInArrow(_compared, _RANGED), "compared")
+    found = materialize(ranged.mapInArrow(lambda batches: trimmed(_compared(batches)), _RANGED), "compared")
     heads, tails = found.where("kind = 1"), found.where("kind = 2")
     parts = sorted(r.part for r in heads.select("part").collect())
     follows = docs.sparkSession.createDataFrame(list(zip(parts, parts[1:] + parts[:1], strict=True)), "part int, after int")
     first = heads.select(F.col("part").alias("after"), F.col("body").alias("following"))
     edges = tails.select("doc_id", "body", "part").join(F.broadcast(follows), "part").join(first, "after").select("doc_id", "body", "following")
-    return found.where("kind = 0").select(*_NAMES).unionByName(edges.mapInArrow(_bridged, SCHEMA))
+    return found.where("kind = 0").select(*_NAMES).unionByName(edges.mapInArrow(lambda batches: trimmed(_bridged(batches)), SCHEMA))
 
 
 def op3_merkle(spark, sf_dir: str) -> DataFrame:
