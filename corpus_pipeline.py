@@ -23,12 +23,13 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies (five-word shingles, similarity 0.8) the smallest doc_id stays.
+    """Of each group the smallest doc_id stays. Fingerprints link through the index on positional bytes; near copies that
+    differ in more bits are linked too (five-word shingles, similarity 0.8).
 
     Texts without a word, null ones included, are one group. A null doc_id comes last; of rows with equal ids, repeated
     rows too, any one stays.
     """
-    return simhash.keep_one(docs)
+    return simhash.keep_first(docs)
 
 
 def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

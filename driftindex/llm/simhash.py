@@ -14,12 +14,12 @@ span the groups. Equal texts share one fingerprint and enter the index once.
 
 Defined cases. Null or empty text: fingerprint zero, linked like any other. Fewer words than a shingle: the
 whole sequence is the shingle. Null doc_id: takes part, never the smallest unless it is alone (then null).
-Repeated rows are returned each. Extra columns are ignored (``keep_one`` carries them).
+Repeated rows are returned each. Extra columns are ignored (``keep_one`` and ``keep_first`` carry them).
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from itertools import combinations
 
 import numpy as np
@@ -179,23 +179,52 @@ def group(prints: DataFrame, short: int = SHORT, long: int = LONG) -> DataFrame:
     return joined.join(lowest, "root").select("fp", "component_id")
 
 
-def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = 3) -> DataFrame:
-    """(doc_id, fingerprint, component_id), a row per row of ``docs``."""
-    prints = materialize(fingerprints(docs, doc_id=doc_id, text=text, shingle=shingle), "fingerprints")
-    groups = group(prints)
-    return prints.join(groups, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+def groups(rows: DataFrame, *, row: str, text: str = "text", shingle: int = 3, least: float = near_copies.SIMILARITY) -> DataFrame:
+    """(row, fp, component) for each row of ``rows``, a stored table whose numbers ``row`` are unique.
 
-
-def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = near_copies.SHINGLE, least: float = near_copies.SIMILARITY) -> DataFrame:
-    """The rows of ``docs`` with one row of each group: the smallest doc_id (null last), of equal ids any one.
-
-    Groups are linked by the similarity of word shingles (``near_copies``), not by fingerprints.
+    Fingerprints are linked through the index on positional bytes, its count filter and the Hamming distance. Near
+    copies that differ in more bits are linked besides, by the similarity ``least`` of their five-word shingles: what
+    either finds is one group.
     """
+    spark = rows.sparkSession
+    begun = len(made(spark))
+    prints = materialize(fingerprints(rows, doc_id=row, text=text, shingle=shingle), "fingerprints")
+    near = materialize(prints.join(group(prints).withColumnRenamed("component_id", "near"), "fp").select(F.col("doc_id").alias("row"), "fp", "near"), "near")
+    release(spark, begun, near)
+    begun = len(made(spark))
+    alike = near_copies.members(rows, row=row, text=text, least=least)
+    found = materialize(near.join(alike, "row"), "alike")
+    release(spark, begun, found)
+    begun = len(made(spark))
+    both = materialize(found.select("near", "component").distinct(), "both")
+    first = both.groupBy("near").agg(F.min("component").alias("b"))
+    roots = components(both.join(first, "near").select(F.col("component").alias("a"), "b"))
+    joined = found.join(roots, found["component"] == roots["node"], "left")
+    out = materialize(joined.select("row", "fp", F.coalesce("root", "component").alias("component")), "groups")
+    release(spark, begun, out)
+    return out
+
+
+def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = 3, least: float | None = near_copies.SIMILARITY) -> DataFrame:
+    """(doc_id, fingerprint, component_id), a row per row of ``docs``. With ``least`` None fingerprints alone link."""
+    hexed = F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint")
+    if least is None:
+        prints = materialize(fingerprints(docs, doc_id=doc_id, text=text, shingle=shingle), "fingerprints")
+        return prints.join(group(prints), "fp").select("doc_id", hexed, "component_id")
+    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    rows = materialize(rows, "rows")
+    found = groups(rows, row="row", shingle=shingle, least=least).join(rows.select("row", "doc_id"), "row")
+    lowest = found.groupBy("component").agg(F.min("doc_id").alias("component_id"))
+    return found.join(lowest, "component").select("doc_id", hexed, "component_id")
+
+
+def _first_rows(docs: DataFrame, doc_id: str, members: Callable[[DataFrame, str], DataFrame]) -> DataFrame:
+    """One row of each group: the smallest doc_id (null last), of equal ids any one. ``members``: (row, component) of numbered rows."""
     row = free_name(docs, "row_number_of_table")
     rows = materialize(docs.withColumn(row, F.monotonically_increasing_id()), "rows")
     begun = len(made(docs.sparkSession))
     ids = rows.select(F.col(row).alias("row"), F.col(doc_id).cast("long").alias("doc_id"))
-    found = materialize(near_copies.members(rows, row=row, text=text, shingle=shingle, least=least).join(ids, "row"), "members")
+    found = materialize(members(rows, row).select("row", "component").join(ids, "row"), "members")
     release(docs.sparkSession, begun, found)
     best = found.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row")).alias("best"))
     gone = materialize(found.join(best.select(F.col("best.row").alias("row")), "row", "left_anti").select("row"), "gone")
@@ -203,5 +232,15 @@ def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shi
     return near_copies.pick(rows, row, gone, "left_anti").drop(row)
 
 
+def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = near_copies.SHINGLE, least: float = near_copies.SIMILARITY) -> DataFrame:
+    """The rows of ``docs`` with one row of each group that the similarity of word shingles alone links (``near_copies``)."""
+    return _first_rows(docs, doc_id, lambda rows, row: near_copies.members(rows, row=row, text=text, shingle=shingle, least=least))
+
+
+def keep_first(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = 3, least: float = near_copies.SIMILARITY) -> DataFrame:
+    """The rows of ``docs`` with one row of each of ``near_duplicates``' groups."""
+    return _first_rows(docs, doc_id, lambda rows, row: groups(rows, row=row, text=text, shingle=shingle, least=least))
+
+
 def op6_simhash(spark, sf_dir: str) -> DataFrame:
-    return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"), least=None)
